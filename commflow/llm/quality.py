@@ -142,10 +142,12 @@ def judge(docs: DataFrame, text: str = "text", rules: LineRules = LineRules()) -
         "q_lines",
         F.expr(f"CASE WHEN q_clash THEN {slow} ELSE q_places END").alias("q_places"),
     )
+    # A filter on a verdict must not sink below the arrays: it would carry the whole computation along,
+    # once for each use. The task's number, times 0, keeps it above.
     lines_with_words = "filter(q_lines, l -> l.n > 0)"
     step = step.select(
         *keep,
-        F.expr("CAST(size(q_words) AS BIGINT)").alias("n_words"),
+        F.expr("size(q_words) + 0L * spark_partition_id()").alias("n_words"),
         F.expr(f"CAST(length(translate(q_text, '{SPACES}', '')) AS BIGINT)").alias("word_chars"),
         F.expr(f"CAST(length(q_text) - length(translate(q_text, '{SYMBOLS}', '')) AS BIGINT)").alias("n_symbols"),
         F.expr(f"CAST(size({lines_with_words}) - size(array_distinct(transform({lines_with_words}, l -> l.line))) AS BIGINT)").alias("n_dup_lines"),
