@@ -5,6 +5,8 @@ from __future__ import annotations
 import os
 import tempfile
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -17,13 +19,46 @@ def ensure_checkpoint_folder(spark) -> None:
         context.setCheckpointDir(named or "file://" + os.path.join(tempfile.gettempdir(), "checkpoints"))
 
 
+#: Edges up to which one task holds them all; the result is the same either way.
+ONE_TASK_EDGES = 200_000
+
+
+def least_reached(a: np.ndarray, b: np.ndarray, n: int) -> np.ndarray:
+    """For each of n places the least place it reaches over the ties a-b."""
+    label = np.arange(n)
+    while True:
+        old = label.copy()
+        least = np.minimum(label[a], label[b])
+        np.minimum.at(label, a, least)
+        np.minimum.at(label, b, least)
+        label = label[label]
+        if (old == label).all():
+            return label
+
+
+def _in_one_task(edges: DataFrame, k: list[str]) -> DataFrame:
+    """(keys, node, component) of a few edges (keys, u, v)."""
+
+    def solve(frame: pd.DataFrame) -> pd.DataFrame:
+        out = []
+        for key, part in frame.groupby(k, sort=False) if k else [((), frame)]:
+            nodes, ends = np.unique(np.concatenate([part["u"], part["v"]]), return_inverse=True)
+            label = least_reached(ends[: len(part)], ends[len(part) :], len(nodes))
+            out.append(pd.DataFrame(dict(zip(k, key, strict=True)) | {"node": nodes, "component": nodes[label]}))
+        return pd.concat(out)
+
+    kinds = {f.name: f.dataType.simpleString() for f in edges.schema.fields}
+    schema = ", ".join([*(f"`{c}` {kinds[c]}" for c in k), f"node {kinds['v']}", f"component {kinds['v']}"])
+    return edges.withColumn("one", F.lit(1)).groupBy("one").applyInPandas(lambda f: solve(f.drop(columns="one")), schema)
+
+
 def components(edges: DataFrame, keys: tuple[str, ...] = (), a: str = "src", b: str = "dst") -> DataFrame:
     """(keys, node, component): every node that has an edge, with the least node it reaches.
 
     Edges are rewritten in turns: each node's larger neighbours are tied to its
     least one, then each node's smaller neighbours are; both keep what is
     connected and shrink a path to a star in a number of rounds that grows with
-    the logarithm of its length. ``keys`` part the table into separate graphs,
+    the logarithm of its length. Few edges are solved in one task instead. ``keys`` part the table into separate graphs,
     all of which run at once. Rounds are cut by checkpoints.
     """
     spark = edges.sparkSession
@@ -31,6 +66,8 @@ def components(edges: DataFrame, keys: tuple[str, ...] = (), a: str = "src", b:
     k = list(keys)
     on = lambda frame: frame.select(*k, F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where("u <> v").distinct()
     now = on(edges.select(*k, F.col(a).alias("u"), F.col(b).alias("v"))).checkpoint()
+    if now.count() <= ONE_TASK_EDGES:
+        return _in_one_task(now, k)
     before = None
     while True:
         # larger neighbours of every node go to the least one of its neighbourhood
