@@ -66,6 +66,8 @@ def smooth_similarity(sim: DataFrame, nodes: DataFrame, alpha: float, eps: float
     values = F.col("so_far")
     const = F.when(F.col("origin") == "first", fold(values[0], F.slice(values, 2, 100_000))).otherwise(fold(F.lit(0.0), values))
     coef = F.when(F.col("origin") == "attached", F.pow(F.lit(1.0 - alpha), F.size(values))).otherwise(F.lit(0.0))
+    if smoother != "blend":  # the starting value stays, halves, or goes at once
+        coef = coef if alpha == 0.5 else F.when(F.col("origin") == "attached", F.lit(1.0 if alpha < 0.5 else 0.0)).otherwise(F.lit(0.0))
     if prior == "zero":
         coef = F.lit(0.0)
     rows = rows.withColumn("const", const).withColumn("coef", coef)

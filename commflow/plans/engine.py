@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from commflow.operators import lifecycle, links, mapping
 from commflow.operators.components import ensure_checkpoint_folder
 from commflow.operators.density import density_clusters
-from commflow.operators.epsilon import best_eps, search_eps
+from commflow.operators.epsilon import TRACE, best_eps, search_eps
 from commflow.operators.similarity import structural_similarity, weighted_similarity
 from commflow.operators.smoothing import carried_pairs, smooth_similarity
 from commflow.sources.networks import nodes_of
@@ -69,19 +69,19 @@ def smoothed(edges: DataFrame, nodes: DataFrame, p: EvolveParams) -> tuple[DataF
     folded = smooth_similarity(sim, nodes, p.alpha, spark.createDataFrame([], "t int, eps double"), p.gap, p.prior, p.smoother)
     folded = folded.withColumn("t_base", F.col("t") - F.when(F.col("coef") > 0, F.round(F.log(F.col("coef")) / F.log(F.lit(1 - p.alpha)) - 1) if 0 < p.alpha < 1 else F.lit(0)).otherwise(0)).checkpoint()
     known: list[tuple[int, float]] = []
-    traces = None
+    traces: list[tuple] = []
     for t in sorted(r["t"] for r in folded.select("t").distinct().collect()):  # one row a snapshot
         table = spark.createDataFrame(known or [(-1, 0.0)], "t_base int, eps_base double")
         now = folded.where(F.col("t") == t).withColumn("t_base", F.col("t_base").cast("int")).join(F.broadcast(table), "t_base", "left")
         # a pair attached now is active at a threshold iff its similarity reaches the threshold moved by this much
         shift = p.gap * (1 - p.alpha) / p.alpha if p.alpha else 9.0
         key = F.when(F.col("coef") == 0, F.col("const")).when(F.col("t_base") == t, F.col("sigma_raw") - shift).otherwise(F.col("const") + F.col("coef") * (F.col("eps_base") - p.gap))
-        found = search_eps(now.select("t", "src", "dst", F.round(key, 9).alias("sigma_s")), p.mu, p.step, patience=p.patience).checkpoint()
-        traces = found if traces is None else traces.unionByName(found)
-        known.append((t, best_eps(found).first()["eps"]))
+        found = search_eps(now.select("t", "src", "dst", F.round(key, 9).alias("sigma_s")), p.mu, p.step, patience=p.patience).collect()  # a few levels
+        traces += [tuple(r) for r in found]
+        known.append((t, max((abs(r["level"]), r["eps"]) for r in found if r["move"] in ("seed", "up", "down"))[1]))
     eps = spark.createDataFrame(known, "t int, eps double")
     smooth = smooth_similarity(sim, nodes, p.alpha, eps, p.gap, p.prior, p.smoother).checkpoint()
-    return smooth, eps, traces
+    return smooth, eps, spark.createDataFrame(traces, TRACE)
 
 
 def evolve(edges: DataFrame, params: EvolveParams = EvolveParams(), nodes: DataFrame | None = None) -> EvolveResult:

@@ -145,7 +145,7 @@ def densification(spark, d):
     first_e = e.groupBy("src", "dst").agg(F.min("t").alias("t")).groupBy("t").agg(F.count("*").alias("m"))
     first_n = N.nodes_of(e).groupBy("node").agg(F.min("t").alias("t")).groupBy("t").agg(F.count("*").alias("n"))
     w = Window.orderBy("t")  # one row a snapshot
-    return first_e.join(first_n, "t").select(F.sum("m").over(w).alias("m"), F.sum("n").over(w).alias("n")).agg(F.round(F.regr_slope(F.ln("m"), F.ln("n")), 6).alias("exponent"))
+    return first_e.join(first_n, "t", "left").na.fill(0).select(F.sum("m").over(w).alias("m"), F.sum("n").over(w).alias("n")).agg(F.round(F.regr_slope(F.ln("m"), F.ln("n")), 6).alias("exponent"))
 
 
 @query("SELECT t, src, dst, common, deg_src, deg_dst, round(sigma_raw, 6) AS sigma_raw FROM sim", "sim")
@@ -224,7 +224,7 @@ def detached_nodes(spark, d):
     return n.select((F.col("t") + 1).alias("t"), "node").join(n, ["t", "node"], "left_anti").crossJoin(F.broadcast(last)).where("t <= last").drop("last")
 
 
-@query("SELECT t, src, dst, run, kind FROM (SELECT t, src, dst, sum(b) OVER (PARTITION BY src, dst ORDER BY t) AS run, kind FROM (SELECT t, src, dst, kind, (coalesce(lag(t) OVER (PARTITION BY src, dst ORDER BY t), -9) <> t - 1)::INT AS b FROM smooth))", "smooth")
+@query("SELECT t, src, dst, run, kind FROM (SELECT t, src, dst, (sum(b) OVER (PARTITION BY src, dst ORDER BY t))::BIGINT AS run, kind FROM (SELECT t, src, dst, kind, (coalesce(lag(t) OVER (PARTITION BY src, dst ORDER BY t), -9) <> t - 1)::INT AS b FROM smooth))", "smooth")
 def edge_runs(spark, d):
     b = Base(spark, d)
     return smoothing.classified(b.sim(), b.nodes).select("t", "src", "dst", "run", "kind")
@@ -579,7 +579,7 @@ def substages(spark, d):
 
 
 ORACLES["substages"] = _CHAIN + """SELECT b.t, b.c_prev, b.c_cur, CASE WHEN k = p.n AND k = q.n THEN 'stable' WHEN k = p.n THEN 'growing' WHEN k = q.n THEN 'shrinking' ELSE 'drifting' END AS substage FROM best b
-JOIN size p ON p.t = b.t - 1 AND p.cluster_id = b.c_prev JOIN size q ON q.t = b.t AND q.cluster_id = b.c_cur LEFT JOIN (SELECT t, c_prev, c_cur, n_node AS k FROM nn) USING (t, c_prev, c_cur)"""
+JOIN size p ON p.t = b.t - 1 AND p.cluster_id = b.c_prev JOIN size q ON q.t = b.t AND q.cluster_id = b.c_cur LEFT JOIN (SELECT t, c_prev, c_cur, n_node AS k FROM nn) n ON n.t = b.t AND n.c_prev = b.c_prev AND n.c_cur = b.c_cur"""
 
 
 @query()
@@ -595,7 +595,7 @@ UNION ALL SELECT k.t + 1, 'dissolving', count(*) FROM (SELECT DISTINCT t, cluste
 UNION ALL SELECT k.t, 'forming', count(*) FROM (SELECT DISTINCT t, cluster_id FROM clusters WHERE t > (SELECT min(t) FROM clusters)) k ANTI JOIN best b ON b.t = k.t AND b.c_cur = k.cluster_id GROUP BY k.t"""
 
 
-@query("SELECT round(alpha, 1) AS alpha, count(*) AS n_pairs, count_if(round(alpha * n.sigma_raw + (1 - alpha) * p.sigma_raw, 9) >= 0.4) AS n_active FROM (SELECT unnest([0.1, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8, 0.9])::DOUBLE AS alpha), sim n JOIN sim p ON p.t = n.t - 1 AND p.src = n.src AND p.dst = n.dst GROUP BY alpha", "sim")
+@query("SELECT round(alpha, 1) AS alpha, count(*) AS n_pairs, count_if(round(alpha * n.sigma_raw + (1 - alpha) * p.sigma_raw, 9) >= 0.4)::BIGINT AS n_active FROM (SELECT unnest([0.1, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8, 0.9])::DOUBLE AS alpha), sim n JOIN sim p ON p.t = n.t - 1 AND p.src = n.src AND p.dst = n.dst GROUP BY alpha", "sim")
 def alpha_grid(spark, d):
     """Pairs that stay near, over a grid of weights."""
     s = Base(spark, d).sim().checkpoint()
