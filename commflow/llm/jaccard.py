@@ -197,7 +197,7 @@ def join(docs: DataFrame, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]
     starts = sets.where("key IS NOT NULL").join(chosen, F.col("doc_id") == F.col("rep"), "left_semi")
     starts = starts.select(F.posexplode("start").alias("place", "shingle"), F.col("doc_id").alias("rep"), F.col("n_shingles").cast("int").alias("n"))
     shared = stored(_shared(starts.select("shingle", "rep", "n", "place")), "shared-starts")
-    texts = docs.select(F.col("doc_id").cast("long").alias("rep"), "text").join(shared.select("rep").distinct(), "rep", "left_semi")
+    texts = stored(docs.select(F.col("doc_id").cast("long").alias("rep"), "text").join(shared.select("rep").distinct(), "rep", "left_semi"), "texts")
 
     fits = F.expr(f"100 * least(n, a_n) >= {percent} * greatest(n, a_n)")
     pivots = shared.groupBy("shingle").agg(F.min(F.struct("rep", "n")).alias("p")).select("shingle", F.col("p.rep").alias("a"), F.col("p.n").alias("a_n"))
@@ -207,7 +207,10 @@ def join(docs: DataFrame, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]
 
     named = components(links, a="a", b="b").withColumnRenamed("node", "rep")
     labelled = shared.join(named, "rep", "left").withColumn("c", F.coalesce("component", "rep")).drop("component")
-    mixed = labelled.groupBy("shingle").agg(F.min("c").alias("x"), F.max("c").alias("y")).where("x < y").select("shingle")
+    # shingles with the same members, as those of one shared passage, propose the same pairs: one of them will do
+    who = [F.count("*").alias("size"), *(F.sum(F.xxhash64("rep", F.lit(k)).cast("decimal(38,0)")).alias(f"s{k}") for k in (0, 1))]
+    mixed = labelled.groupBy("shingle").agg(F.min("c").alias("x"), F.max("c").alias("y"), *who).where("x < y")
+    mixed = mixed.groupBy("size", "s0", "s1").agg(F.min("shingle").alias("shingle")).select("shingle")
     labelled = stored(labelled.join(mixed, "shingle", "left_semi"), "mixed-starts")
     sides = labelled.select("shingle", "c").distinct()
     across = sides.select("shingle", F.col("c").alias("c1")).join(sides.select("shingle", F.col("c").alias("c2")), "shingle").where("c1 < c2")
