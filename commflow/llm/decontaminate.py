@@ -9,7 +9,8 @@ scanned once; hits are mapped to places in the original text.
 An item or text that is null, empty or without words gives no window and no
 hit. Items with equal words share windows and are all named. An empty benchmark
 leaves every document clean. Documents pass through row by row (repeats as
-well); extra columns stay and clash with nothing but the result columns.
+well); extra columns stay, but for those with the name of a
+result column, which are replaced.
 
 Size: windows reach the workers in blocks of at most ``block_bytes`` of text, a
 fixed bound; a larger benchmark means more blocks and one scan for each, whose
@@ -93,7 +94,8 @@ def _blocks(benchmark: DataFrame, item: str, text: str, size: int, block_bytes:
 def find(docs: DataFrame, benchmark: DataFrame, size: int = 10, block_bytes: int = 8 << 20, text: str = "text", item: str = "item_id", item_text: str = "text") -> DataFrame:
     """``docs`` with n_words, hit_words (places), spans and items of each text."""
     spark = docs.sparkSession
-    own = docs.columns
+    own = [c for c in docs.columns if c not in ("n_words", "hit_words", "spans", "items")]
+    docs = docs.select(*[F.col(f"`{c}`") for c in own])
     for k, block in enumerate(_blocks(benchmark, item, item_text, size, block_bytes)):
         sent = spark.sparkContext.broadcast(block)
 

@@ -8,7 +8,8 @@ counts of each context. Workers map the arrays into memory to score texts.
 
 Null or empty text is the end mark alone. Training rows are chosen by the
 caller; with none, all probabilities are 1 / (V + 1) with V = 0. Repeated rows
-count each time. Extra columns are kept. Long texts are handled whole, tokens of
+count each time. Extra columns are kept but
+for those with the name of a result. Long texts are handled whole, tokens of
 one batch at a time; n-grams do not cross texts.
 
 Parts are chosen by the hash of the whole n-gram, so that a frequent context
@@ -218,7 +219,8 @@ def train(texts: DataFrame, order: int = 2) -> Model:
 
 def score(docs: DataFrame, model: Model, text: str = "text") -> DataFrame:
     """``docs`` with n_tokens, n_known, base_score and score (log10 of the text's probability)."""
-    own = docs.columns
+    own = [c for c in docs.columns if c not in ("n_tokens", "n_known", "base_score", "score")]
+    docs = docs.select(*[F.col(f"`{c}`") for c in own])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = model

@@ -11,8 +11,8 @@ and blocks are joined to slots by number.
 Null text has size 0 and is taken 0 times; so is a text without words. A null
 source is a source of its own, last in order. A source without words has target
 0. Repeated rows are packed one by one; equal ids share one result row each.
-An empty table gives an empty result. Extra columns are kept by ``pieces`` and
-ignored by the query. All draws follow from the seed, so reruns agree.
+An empty table gives an empty result. Extra columns are
+ignored. All draws follow from the seed, so reruns agree.
 
 No source gathers in one task: offsets come from sums over small buckets of
 each source, whose number grows with the table. The driver holds one row for
@@ -141,9 +141,10 @@ def slots(draws: DataFrame, seed: int) -> DataFrame:
 def pieces(docs: DataFrame, block_words: int = 128, shard_blocks: int = 8192, seed: int = 17, **limits) -> tuple[DataFrame, DataFrame]:
     """(sources, the mix): rows of the mix are runs of words of ``docs`` rows.
 
-    The mix has every column of ``docs`` but the text, with q_size, shard,
-    pass_no, block, from_word (counted from 0 in the text) and words.
+    The mix has doc_id, source, q_size, shard, pass_no, block, from_word
+    (counted from 0 in the text) and words.
     """
+    docs = docs.select("doc_id", "text", "source")
     info, draws = plan(docs, block_words, shard_blocks, seed, **limits)
     rows = packed(docs).where("q_size > 0").drop("text")
     last = F.floor((F.col("q_start") + F.col("q_size") - 1) / block_words).cast("long")

@@ -7,8 +7,8 @@ share of its words.
 
 Null or empty text has no words: all counts are 0, ``base_failed`` is true and
 ``kept`` is false. Empty lines break no rule. Repeated rows are judged alike,
-each on its own; columns other than the text are passed through untouched, and
-working columns carry names of their own, so clashing names do no harm. One row
+each on its own; other columns are passed through, but for those that have the
+name of a result, which are replaced. One row
 holds one text and nothing is shuffled, so no key can be hot.
 """
 
@@ -19,6 +19,9 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+#: Columns that are added; input columns of these names are replaced.
+RESULTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_removed_lines", "n_removed_words", "clean_text", "base_failed", "kept")
+
 #: What separates words, and the symbols that are counted.
 SPACES = " \\t\\n\\u000B\\u000C\\r"
 WORD = "[^\\\\x20\\\\x09-\\\\x0D]+"
@@ -87,10 +90,10 @@ def judge(docs: DataFrame, text: str = "text", rules: LineRules = LineRules()) -
     at = lambda j: f"cast(get(q_packed, {j}) & {(1 << place) - 1}L AS INT)"
     trigram = lambda p: f"concat_ws(' ', get(q_words, {p}), get(q_words, {p} + 1), get(q_words, {p} + 2))"
     covered = "aggregate(sequence(1, size({0}) - 1), 3, (a, k) -> a + least(3, get({0}, k) - get({0}, k - 1)))"
-    own = docs.columns
-    keep = [F.col(f"`{c}`") for c in own]
+    own = [c for c in docs.columns if c not in RESULTS]
+    keep = ["q_own"]  # the caller's columns travel in one, out of reach of other names
     step = docs.select(
-        *keep,
+        F.struct(*[F.col(f"`{c}`") for c in own]).alias("q_own"),
         F.expr(f"coalesce(`{text}`, '')").alias("q_text"),
     )
     step = step.select(
@@ -146,7 +149,7 @@ def judge(docs: DataFrame, text: str = "text", rules: LineRules = LineRules()) -
     # once for each use. The task's number, times 0, keeps it above.
     lines_with_words = "filter(q_lines, l -> l.n > 0)"
     step = step.select(
-        *keep,
+        "q_own.*",
         F.expr("size(q_words) + 0L * spark_partition_id()").alias("n_words"),
         F.expr(f"CAST(length(translate(q_text, '{SPACES}', '')) AS BIGINT)").alias("word_chars"),
         F.expr(f"CAST(length(q_text) - length(translate(q_text, '{SYMBOLS}', '')) AS BIGINT)").alias("n_symbols"),
