@@ -15,7 +15,7 @@ from collections.abc import Iterable
 import numpy as np
 
 #: Words whose ids a worker remembers at most; then it starts afresh.
-REMEMBERED = 1_000_000
+REMEMBERED = 1_600_000
 
 
 

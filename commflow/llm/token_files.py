@@ -32,7 +32,7 @@ from commflow.llm.shared import fresh_folder, open_store, stored
 MAGIC = b"VTOK0001"
 END_ID = 2
 #: Texts encoded at once, and ids aimed at in one file.
-BATCH = 512
+BATCH = 1024
 FILE_TOKENS = 64 << 20
 
 #: For each control byte: bytes of its four numbers, and their sum.
@@ -67,19 +67,29 @@ def unpack(raw: bytes, n: int) -> np.ndarray:
     return out
 
 
+ENCODED = "doc_id long, n_tokens long, ids binary, counts binary"
+
+
 def encoded(docs: DataFrame, tokenizer: str, end_id: int = END_ID) -> DataFrame:
-    """doc_id, n_tokens and ids (little-endian unsigned 32 or 16 bits), end id included."""
+    """doc_id, n_tokens and ids (little-endian unsigned 32 or 16 bits), end id included.
+
+    Each task ends with a row that holds, in ``counts``, how often it met each id.
+    """
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = WordIds(tokenizer)
         end = np.array([end_id], words.dtype).tobytes()
+        total = np.zeros(max(words.tokenizer.get_vocab_size(), end_id + 1), np.int64)
+        names = [x.split()[0] for x in ENCODED.split(", ")]
         for batch in batches:
             for k in range(0, batch.num_rows, BATCH):
                 part = batch.slice(k, BATCH)
                 ids = [x + end for x in words.encode(part.column(1).to_pylist())]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) // len(end) for x in ids], pa.int64()), pa.array(ids, pa.binary())], names=["doc_id", "n_tokens", "ids"])
+                total += np.bincount(np.frombuffer(b"".join(ids), words.dtype), minlength=len(total))
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) // len(end) for x in ids], pa.int64()), pa.array(ids, pa.binary()), pa.nulls(len(ids), pa.binary())], names=names)
+        yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.array([0], pa.int64()), pa.nulls(1, pa.binary()), pa.array([total.tobytes()], pa.binary())], names=names)
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(encode, "doc_id long, n_tokens long, ids binary")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(encode, ENCODED)
 
 
 def ranks(ids: DataFrame) -> np.ndarray:
@@ -88,15 +98,13 @@ def ranks(ids: DataFrame) -> np.ndarray:
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(0, np.int64)
         for batch in batches:
-            for n, raw in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                x = np.frombuffer(raw.as_buffer(), np.dtype(f"<u{len(raw.as_buffer()) // n}"))
-                new = np.bincount(x, minlength=len(total))
-                new[: len(total)] += total
-                total = new
+            for raw in batch.column(0):
+                new = np.frombuffer(raw.as_buffer(), np.int64)
+                total = new + total if len(total) else new
         seen = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(seen, pa.int64()), pa.array(total[seen], pa.int64())], names=["id", "n"])
 
-    rows = ids.select("n_tokens", "ids").mapInArrow(count, "id long, n long").groupBy("id").agg(F.sum("n").alias("n"))
+    rows = ids.where("counts IS NOT NULL").select("counts").mapInArrow(count, "id long, n long").groupBy("id").agg(F.sum("n").alias("n"))
     table = rows.toPandas().sort_values(["n", "id"], ascending=[False, True])  # one row for each id of the vocabulary at most
     return table["id"].to_numpy(np.uint32)
 
@@ -135,7 +143,7 @@ def write(docs: DataFrame, tokenizer: str, end_id: int = END_ID, folder: str | N
         columns = [[TaskContext.get().partitionId()], [name], [len(entries)], [sum(x[1] for x in entries)], [out_bytes(entries)]]
         yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int32()), pa.array(columns[1]), *(pa.array(x, pa.int64()) for x in columns[2:])], names=["part", "file", "n_docs", "n_tokens", "n_bytes"])
 
-    placed = ids.repartitionByRange(parts, "doc_id", F.xxhash64("ids")).sortWithinPartitions("doc_id", "ids")
+    placed = ids.where("ids IS NOT NULL").select("doc_id", "n_tokens", "ids").repartitionByRange(parts, "doc_id", F.xxhash64("ids")).sortWithinPartitions("doc_id", "ids")
     files = stored(placed.mapInArrow(save, "part int, file string, n_docs long, n_tokens long, n_bytes long"), "token-files")
     store, base = open_store(folder)
     store.create_dir(base, recursive=True)
@@ -186,5 +194,6 @@ def read(files: DataFrame, with_ids: bool = False) -> DataFrame:
                         names = ["doc_id", "start", "n_tokens", "ids_crc32", "ids"]
                         yield pa.RecordBatch.from_arrays([*(pa.array(c, pa.int64()) for c in cols[:4]), pa.array(cols[4], pa.binary())][: 4 + with_ids], names=names[: 4 + with_ids])
 
-    spread = based.select("folder", "file", "base").repartition(F.col("file"))
+    parts = int(files.sparkSession.conf.get("spark.sql.shuffle.partitions"))  # given, lest small rows be put in one task
+    spread = based.select("folder", "file", "base").repartition(parts, "file")
     return spread.mapInArrow(load, "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids binary" * with_ids)
