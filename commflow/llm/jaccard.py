@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from commflow.llm.shared import stored
+from commflow.llm.shared import discard, stored
 from commflow.llm.shingles import shingle_numbers
 from commflow.operators.components import components
 
@@ -198,6 +198,7 @@ def join(docs: DataFrame, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]
     starts = starts.select(F.posexplode("start").alias("place", "shingle"), F.col("doc_id").alias("rep"), F.col("n_shingles").cast("int").alias("n"))
     shared = stored(_shared(starts.select("shingle", "rep", "n", "place")), "shared-starts")
     texts = stored(docs.select(F.col("doc_id").cast("long").alias("rep"), "text").join(shared.select("rep").distinct(), "rep", "left_semi"), "texts")
+    discard(sets)
 
     fits = F.expr(f"100 * least(n, a_n) >= {percent} * greatest(n, a_n)")
     pivots = shared.groupBy("shingle").agg(F.min(F.struct("rep", "n")).alias("p")).select("shingle", F.col("p.rep").alias("a"), F.col("p.n").alias("a_n"))
@@ -221,7 +222,10 @@ def join(docs: DataFrame, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]
     second = across.join(left, ["shingle", "c1"]).join(right, ["shingle", "c2"]).where(f"{fits} AND {reaches}")
     second = second.select(F.least("r1", "r2").alias("a"), F.greatest("r1", "r2").alias("b")).distinct()
     second = stored(second.join(first.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti"), "pairs")
-    return members, links.unionByName(stored(_verified(second, texts, sent, percent), "links"))
+    more = stored(_verified(second, texts, sent, percent), "links")
+    discard(shared, texts, first, labelled, second)
+    sent.unpersist()
+    return members, links.unionByName(more)
 
 
 def classes(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
