@@ -157,6 +157,48 @@ def test_planted_passages(spark):
     assert passages.classes(empty(spark)).count() == 0
 
 
+def test_common_passage_by_definition():
+    """Any pair of stretches that is similar enough is found, and only such."""
+    rng = np.random.default_rng(5)
+
+    def exists(a, b, width):
+        for fa in range(len(a)):
+            for la in range(fa + width - 1, len(a)):
+                x = set(a[fa : la + 1])
+                for fb in range(len(b)):
+                    for lb in range(fb + width - 1, len(b)):
+                        y = set(b[fb : lb + 1])
+                        if 100 * len(x & y) >= 75 * len(x | y):
+                            return True
+        return False
+
+    seen = Counter()
+    for k in range(150):
+        base = rng.integers(0, 12 if k % 3 == 0 else 2**40, 12).tolist()
+        other = base.copy()
+        for _ in range(rng.integers(0, 7)):
+            at = int(rng.integers(0, len(other)))
+            other[at : at + int(rng.integers(0, 2))] = rng.integers(0, 2**40, int(rng.integers(0, 2))).tolist()
+        fresh = lambda: rng.integers(2**41, 2**42, int(rng.integers(0, 4))).tolist()
+        a, b = fresh() + base + fresh(), fresh() + other + fresh()
+        got = passages.common_passage(np.array(a, np.uint64), np.array(b, np.uint64), 8)
+        assert (got is not None) == exists(a, b, 8)
+        seen[got is not None] += 1
+        if got:
+            x, y = set(a[got[0] : got[1] + 1]), set(b[got[2] : got[3] + 1])
+            assert 100 * len(x & y) >= 75 * len(x | y) and min(got[1] - got[0], got[3] - got[2]) >= 7
+    assert min(seen.values()) > 10
+
+
+def test_common_passage_with_a_changed_word():
+    rng = random.Random(8)
+    words = prose(50, rng).split()
+    changed = words[:11] + ["zz"] + words[12:]
+    a, b = (passages.shingle_numbers(" ".join([prose(40, rng), *w, prose(40, rng)])) for w in (words, changed))
+    fa, la, fb, lb = passages.common_passage(a, b, 46)
+    assert (fa, la, fb, lb) == (40, 85, 40, 85)
+
+
 def test_mixture(spark):
     rng = random.Random(6)
     docs = spark.createDataFrame([(k, prose(rng.randint(1, 400), rng), None if k % 7 == 0 else f"s{k % 4}") for k in range(200)] + [(900, None, "s0"), (901, "", "s9")], "doc_id long, text string, source string")
