@@ -199,6 +199,15 @@ def test_common_passage_with_a_changed_word():
     assert (fa, la, fb, lb) == (40, 85, 40, 85)
 
 
+def test_passages_of_one_text_in_two_classes(spark):
+    rng = random.Random(9)
+    p, q = prose(60, rng), prose(60, rng)
+    docs = [(1, f"{p} {prose(80, rng)}"), (2, f"{p} {prose(90, rng)} {q}"), (3, f"{prose(70, rng)} {q}")]
+    got = passages.classes(spark.createDataFrame(docs, "doc_id long, text string")).collect()
+    by = {r["class_id"]: {s["doc_id"] for s in got if s["class_id"] == r["class_id"]} for r in got}
+    assert len(got) == 4 and sorted(map(sorted, by.values())) == [[1, 2], [2, 3]]
+
+
 def test_mixture(spark):
     rng = random.Random(6)
     docs = spark.createDataFrame([(k, prose(rng.randint(1, 400), rng), None if k % 7 == 0 else f"s{k % 4}") for k in range(200)] + [(900, None, "s0"), (901, "", "s9")], "doc_id long, text string, source string")
