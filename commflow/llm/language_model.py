@@ -195,7 +195,9 @@ def train(texts: DataFrame, order: int = 2) -> Model:
     """Count and store the model of the column ``text``."""
     spark = texts.sparkSession
     folder = fresh_folder(spark, "language-model")
-    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
+    words = F.size(F.split(F.coalesce("text", F.lit("")), r"\s+")) + 1
+    size = texts.agg(F.sum(words.cast("long"))).first()[0] or 0  # one number
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-size // PART_TOKENS))
     blocks = _count(texts, order, parts)
     grams, contexts, discount, words, total = {}, {}, {}, [], {}
     n = order

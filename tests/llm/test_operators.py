@@ -255,6 +255,16 @@ def test_language_model(spark, order):
         assert rows[k]["score"] == pytest.approx(want, rel=1e-5) and rows[k]["n_tokens"] == len(tokens[k])
 
 
+def test_language_model_query_order_and_parts(spark, monkeypatch):
+    from commflow.llm import language_model_query
+
+    made, train = [], language_model.train
+    monkeypatch.setattr(language_model, "PART_TOKENS", 1_000)
+    monkeypatch.setattr(language_model, "train", lambda *x, **k: made.append(train(*x, **k)) or made[-1])
+    assert language_model_query.op10_language_model(spark, "/root/testdata/sf0.001").where("score < 0").count() > 0
+    assert made[0].order == 5 and sorted(made[0].grams) == [1, 2, 3, 4, 5] and len(made[0].words) >= made[0].tokens / 1_000 > 8
+
+
 def test_perspectives(spark):
     turns = [(1, 0, "system", "be kind"), (1, 1, "ann", "hi"), (1, 2, "bob", None), (1, 3, "ann", "bye"), (2, 0, "system", "x"), (None, None, None, "y"), (1, 300, "bob", "late")]
     rows = {(r["conv_id"], r["perspective"], r["part"]): r for r in chat.rotate(spark.createDataFrame(turns, "conv_id long, turn long, role string, text string")).collect()}
