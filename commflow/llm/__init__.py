@@ -1,8 +1 @@
 """Training-data operators. Nothing else in the library imports this package."""
-
-import sys
-
-from pyspark import cloudpickle
-
-# Workers get these functions by value, so they need no copy of the package.
-cloudpickle.register_pickle_by_value(sys.modules[__name__])

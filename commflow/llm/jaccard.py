@@ -1,28 +1,38 @@
 """Operator 7: n-gram Jaccard join by prefix trees.
 
-Sets of five-word shingles are put in one global order, rare shingles first.
-Two sets of Jaccard similarity t or more share a shingle among their first
-n - ceil(t n) + 1 ones, so only documents that share such a one are compared.
-Comparison walks a prefix tree: the sets compared with one probe are sorted,
-sets with a common beginning share its overlap with the probe, and a branch is
-left as soon as its overlap plus the rest of the shorter side cannot reach what
-the sizes ask for.
-
-The order comes from counts of all shingles of all documents in a table of
-fixed size (cells shared by several shingles). Any order gives right results;
-the counts only keep widespread shingles out of the beginnings.
+Sets of five-word shingles are put in one global order, rare shingles first, by
+exact counts over all texts. Two sets of Jaccard similarity t or more share a
+shingle among their first n - ceil(t n) + 1 ones; the first one that they share
+also tells how many more they can share. Only documents that such a shingle
+leaves a chance are compared. The sets compared with one probe are held in a
+prefix tree (widespread shingles first, so that similar sets share long
+beginnings). The probe walks it: a common beginning's overlap is counted once,
+and a whole subtree is left as soon as its overlap plus what is left of the
+longest set below it, or of the probe, cannot reach what the sizes ask for.
+
+Counting: tasks send the shingles of a few thousand texts at once, as packed
+blocks, to the part that a shingle falls in. Parts add up and answer each block
+with those shingles that other texts have too. A shingle that no other text has
+needs no answer: it stands first in the order. Tables thus grow with the input,
+and each task holds ``CHUNK`` or ``PART`` shingles. A shingle that very many
+texts of a chunk have is sent as one number; its texts are listed with the chunk.
+Parts keep 32 bits of a shingle next to the number of the part: shingles that
+fall together share a count, which moves them in the order, the same way in all
+texts, and is no error.
 
 A null or empty text, or one without words, has an empty set and no link. A
 text of fewer words than five is one shingle. Equal sets are represented by
-their smallest id; repeated ids with other texts are joined as one node.
-Extra columns are ignored; an empty table gives no rows.
+their smallest id. Rows with one id and other texts are one node. A row without
+an id belongs to the component of the sets equal to its own, and to none (null)
+where no row with an id has that set; it ties nothing. Extra columns are
+ignored; an empty table gives no rows. A long text is a chunk of its own.
 
 Large groups: equal sets meet once; a first round compares the members of each
-shared shingle with one of them only, and a second round compares only members
-of different components, found by an equality join over (shingle, component)
-pairs, so that a group of n similar texts costs about n comparisons. No pair
-that could link two components is left out, and nothing is collected: the
-driver holds the counts' table, whose size is fixed.
+shared shingle with one of them only, the one in which it comes first (in an
+original it comes before it does in its altered copies). A second round takes
+all pairs that have a chance and that the first one left in different
+components. In either, partners of one probe are walked in slices by several
+tasks. The driver holds a few numbers; nothing is broadcast by the operator.
 """
 
 from __future__ import annotations
@@ -39,9 +49,18 @@ from commflow.llm.shingles import shingle_numbers
 from commflow.operators.components import components
 
 PERCENT = 75
-#: Cells of the table of counts (4 bytes each), and of the parts it is summed in.
-CELLS = 1 << 22
-PART = 1 << 16
+#: Shingles that a task counts at once, and shingles of a part, about.
+CHUNK = 3_000_000
+PART = 6_000_000
+#: A shingle of so many texts of a chunk is counted, not listed, in its part.
+LISTED = 255
+#: Sets of one prefix tree, and shingles in it.
+TREE_SETS = 512
+TREE_SHINGLES = 2_000_000
+
+BLOCKS = "part int, chunk long, kind int, block binary"
+TEXTS, SHINGLES, ANSWERS = 0, 1, 2
+SETS = "doc_id long, n long, key binary, shingle long, place int"
 
 
 def least_overlap(n, m, percent: int = PERCENT):
@@ -49,182 +68,340 @@ def least_overlap(n, m, percent: int = PERCENT):
     return -(-percent * (n + m) // (100 + percent))
 
 
-def begin(n: int, percent: int = PERCENT) -> int:
+def begin(n, percent: int = PERCENT):
     """Length of the beginning within which similar sets must meet."""
     return n - -(-percent * n // 100) + 1
 
 
-def shingle_counts(docs: DataFrame) -> np.ndarray:
-    """How many documents have each shingle, by cell, over all documents."""
+def _packed(*arrays: np.ndarray) -> bytes:
+    """Arrays as bytes after their lengths and kinds."""
+    head = np.array([len(arrays), *(y for x in arrays for y in (ord(x.dtype.char), len(x)))], "<i8")
+    return b"".join([head.tobytes(), *(np.ascontiguousarray(x).tobytes() for x in arrays)])
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(CELLS, np.uint32)
-        for batch in batches:
-            cells = [np.unique(shingle_numbers(x.as_py())) % np.uint64(CELLS) for x in batch.column(0)]
-            for k in range(0, len(cells), 500):
-                total += np.bincount(np.concatenate(cells[k : k + 500]).astype(np.int64), minlength=CELLS).astype(np.uint32)
-        parts = [(k, total[k * PART : (k + 1) * PART]) for k in range(CELLS // PART)]
-        parts = [(k, x.astype(np.uint8) if x.max() < 256 else x) for k, x in parts if x.any()]
-        yield pa.RecordBatch.from_arrays([pa.array([k for k, _ in parts], pa.int32()), pa.array([x.tobytes() for _, x in parts], pa.binary())], names=["part", "counts"])
-
-    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total: dict[int, np.ndarray] = {}
-        for batch in batches:
-            for k, raw in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                x = np.frombuffer(raw.as_buffer(), np.uint8 if len(raw.as_buffer()) == PART else np.uint32)
-                total[k] = total.get(k, 0) + x.astype(np.uint32)
-        yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int32()), pa.array([x.tobytes() for x in total.values()], pa.binary())], names=["part", "counts"])
 
-    rows = docs.select("text").mapInArrow(count, "part int, counts binary").repartition("part").mapInArrow(add, "part int, counts binary")
-    table = np.zeros(CELLS, np.uint32)
-    for row in rows.toLocalIterator():  # CELLS numbers in all
-        table[row["part"] * PART : (row["part"] + 1) * PART] = np.frombuffer(row["counts"], np.uint32)
-    return table
+def _unpacked(raw) -> list[np.ndarray]:
+    """The arrays of ``_packed``."""
+    raw = memoryview(raw)
+    count = int(np.frombuffer(raw, "<i8", 1)[0])
+    head = np.frombuffer(raw, "<i8", 2 * count, 8).tolist()
+    at, out = 8 + 16 * count, []
+    for kind, n in zip(head[::2], head[1::2], strict=True):
+        out.append(np.frombuffer(raw, np.dtype(chr(kind)), n, at))
+        at += out[-1].nbytes
+    return out
+
 
+def _block_rows(rows: list[tuple]) -> pa.RecordBatch:
+    kinds = (pa.int32(), pa.int64(), pa.int32(), pa.binary())
+    columns = zip(*rows, strict=True) if rows else [[]] * 4
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names=["part", "chunk", "kind", "block"])
 
-def ordered(text: str | None, counts: np.ndarray) -> np.ndarray:
-    """The text's set in the global order."""
-    numbers = np.unique(shingle_numbers(text))
-    return numbers[np.argsort(counts[(numbers % np.uint64(CELLS)).astype(np.int64)], kind="stable")]
 
+def _runs(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(first places, lengths) of the runs of equal numbers."""
+    first = np.flatnonzero(np.concatenate([[True], x[1:] != x[:-1]])) if len(x) else np.empty(0, np.int64)
+    return first, np.diff(np.append(first, len(x)))
 
-def _sets(docs: DataFrame, sent, percent: int) -> DataFrame:
-    """doc_id, n_shingles, a key of the set, and its beginning."""
 
-    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+class _Chunk:
+    """Texts whose shingles are counted together; equal sets once."""
+
+    def __init__(self):
+        self.ids, self.owners, self.sets, self.known, self.size = [], [], [], {}, 0
+
+    def add(self, doc_id: int | None, numbers: np.ndarray) -> None:
         import xxhash
 
+        key = xxhash.xxh3_128_digest(numbers.tobytes()) if len(numbers) else b""
+        if key not in self.known:
+            self.known[key] = len(self.sets)
+            self.sets.append(numbers)
+            self.size += len(numbers)
+        self.ids.append(doc_id)
+        self.owners.append(self.known[key])
+
+    def full(self) -> bool:
+        return self.size >= CHUNK or len(self.ids) == 1 << 16
+
+    def rows(self, chunk: int, parts: int) -> Iterator[tuple]:
+        """A block for the chunk itself and one for each part."""
+        sizes = np.array([len(x) for x in self.sets], np.int64)
+        numbers = np.concatenate(self.sets)
+        owner = np.repeat(np.arange(len(sizes), dtype=np.uint16), sizes)
+        numbers = (numbers & np.uint64(0xFFFFFFFF)) % np.uint64(parts) << np.uint64(32) | numbers >> np.uint64(32)
+        order = np.argsort(numbers)
+        numbers, owner = numbers[order], owner[order]
+        first, count = _runs(numbers)
+        many = count >= LISTED
+        in_many, distinct = np.repeat(many, count), numbers[first]
+        ids = np.array([0 if x is None else x for x in self.ids], np.int64)
+        null = np.array([x is None for x in self.ids], bool)
+        keys = np.frombuffer(b"".join(x.ljust(16, b"\0") for x in self.known), np.uint8)
+        yield chunk % parts, chunk, TEXTS, _packed(ids, null, np.array(self.owners, np.uint16), sizes, keys, distinct[many], count[many], owner[in_many])
+        listed, starts = owner[~in_many], np.concatenate([[0], np.cumsum(np.where(many, 0, count))])
+        part = (distinct >> np.uint64(32)).astype(np.int64)
+        bounds = np.searchsorted(part, np.arange(parts + 1))
+        low, small = (distinct & np.uint64(0xFFFFFFFF)).astype(np.uint32), np.minimum(count, LISTED).astype(np.uint8)
+        for p in np.flatnonzero(np.diff(bounds)).tolist():
+            a, b = bounds[p], bounds[p + 1]
+            yield p, chunk, SHINGLES, _packed(low[a:b], small[a:b], count[a:b][many[a:b]], listed[starts[a] : starts[b]])
+
+
+def _spread(docs: DataFrame, parts: int) -> DataFrame:
+    """Blocks of all texts' shingles, for their parts."""
+
+    def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+
+        number, held = TaskContext.get().partitionId() << 32, _Chunk()
         for batch in batches:
-            for k in range(0, batch.num_rows, 256):
-                part = batch.slice(k, 256)
-                sizes, keys, starts = [], [], []
-                for x in part.column(1):
-                    numbers = ordered(x.as_py(), sent.value)
-                    sizes.append(len(numbers))
-                    keys.append(xxhash.xxh3_128_digest(np.sort(numbers).tobytes()) if len(numbers) else None)
-                    starts.append(numbers[: begin(len(numbers), percent)].astype(np.int64) if len(numbers) else None)
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sizes, pa.int64()), pa.array(keys, pa.binary()), pa.array(starts, pa.list_(pa.int64()))], names=["doc_id", "n_shingles", "key", "start"])
-
-    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(of, "doc_id long, n_shingles long, key binary, start array<long>")
+            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                held.add(doc_id, np.unique(shingle_numbers(text.as_py())))
+                if held.full():
+                    yield _block_rows(list(held.rows(number, parts)))
+                    number, held = number + 1, _Chunk()
+        if held.ids:
+            yield _block_rows(list(held.rows(number, parts)))
+
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(spread, BLOCKS)
+
+
+def _answers(part: int, blocks: list[tuple[int, list[np.ndarray]]]) -> Iterator[tuple]:
+    """For each chunk its shingles that two or more texts have, with their counts."""
+    number = np.concatenate([x[0] for _, x in blocks])
+    count = np.concatenate([x[1] for _, x in blocks]).astype(np.int64)
+    count[count == LISTED] = np.concatenate([x[2] for _, x in blocks])
+    order = np.argsort(number)
+    first, length = _runs(number[order])
+    total = np.empty(len(number), np.int64)
+    total[order] = np.repeat(np.add.reduceat(count[order], first), length)
+    at = 0
+    for chunk, (low, small, _, listed) in blocks:
+        here = total[at : at + len(low)]
+        at += len(low)
+        shared = here > 1
+        if shared.any():
+            mine = np.where(small == LISTED, 0, small)
+            yield part, chunk, ANSWERS, _packed(low[shared], np.minimum(here[shared], 0xFFFF).astype(np.uint16), small[shared], listed[np.repeat(shared, mine)])
+
+
+def _counted(blocks: DataFrame) -> DataFrame:
+    """Each part's answers; the chunks' own blocks pass."""
 
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held = None, []
+
+        def answered() -> Iterator[pa.RecordBatch]:
+            out, size = [], 0
+            for row in _answers(now, held):
+                out.append(row)
+                size += len(row[3])
+                if size > 16 << 20:
+                    yield _block_rows(out)
+                    out, size = [], 0
+            yield _block_rows(out)
 
-def _shared(starts: DataFrame) -> DataFrame:
-    """(shingle, rep, n, place): places of beginnings whose shingle another set's beginning has too."""
+        for batch in batches:
+            for part, chunk, kind, raw in zip(*(batch.column(k).to_pylist() for k in range(3)), batch.column(3), strict=True):
+                if kind == TEXTS:
+                    yield _block_rows([(part, chunk, kind, raw.as_py())])
+                    continue
+                if part != now and held:
+                    yield from answered()
+                    held = []
+                now = part
+                held.append((chunk, _unpacked(raw.as_py())))
+        if held:
+            yield from answered()
+
+    return blocks.repartition(F.col("part")).sortWithinPartitions("part", "kind", "chunk").mapInArrow(count, BLOCKS)
+
+
+def _beginnings(own: list[np.ndarray], answers: list[tuple[int, list[np.ndarray]]], percent: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(set, shingle, place) of the shared shingles in the beginnings of a chunk's sets."""
+    sizes, many, many_counts, many_owners = own[3], own[5], own[6], own[7]
+    number = np.concatenate([np.uint64(p) << np.uint64(32) | x[0].astype(np.uint64) for p, x in answers])
+    count = np.concatenate([x[1] for _, x in answers])
+    small = np.concatenate([x[2] for _, x in answers])
+    few = small < LISTED
+    owner = [np.concatenate([x[3] for _, x in answers])]
+    shingle, rank = [np.repeat(number[few], small[few])], [np.repeat(count[few], small[few])]
+    if len(many):
+        starts = np.cumsum(many_counts) - many_counts
+        for k, at in zip(np.flatnonzero(~few).tolist(), np.searchsorted(many, number[~few]).tolist(), strict=True):
+            owner.append(many_owners[starts[at] : starts[at] + many_counts[at]])
+            shingle.append(np.full(many_counts[at], number[k]))
+            rank.append(np.full(many_counts[at], count[k]))
+    owner, shingle, rank = np.concatenate(owner).astype(np.int64), np.concatenate(shingle), np.concatenate(rank)
+    order = np.lexsort((shingle, rank, owner))
+    owner, shingle = owner[order], shingle[order]
+    shared = np.bincount(owner, minlength=len(sizes))
+    place = np.arange(len(owner)) - (np.cumsum(shared) - shared)[owner] + (sizes - shared)[owner]
+    early = place < begin(sizes, percent)[owner]
+    return owner[early], shingle[early], place[early]
+
+
+def _sets(counted: DataFrame, percent: int) -> DataFrame:
+    """A row for each text (doc_id, n, key) and one for each shared shingle in a set's beginning (n, key, shingle, place)."""
+    names = [x.split()[0] for x in SETS.split(", ")]
+
+    def starts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own, answers = None, []
+
+        def ended() -> Iterator[pa.RecordBatch]:
+            ids, null, owners, sizes, keys = own[:5]
+            keys = keys.reshape(-1, 16)
+            fixed = lambda which: pa.FixedSizeBinaryArray.from_buffers(pa.binary(16), len(which), [None, pa.py_buffer(np.ascontiguousarray(keys[which]))]).cast(pa.binary())
+            n = sizes[owners]
+            key = fixed(owners).to_pandas()
+            key[n == 0] = None
+            nothing = [pa.nulls(len(ids), pa.int64()), pa.nulls(len(ids), pa.int32())]
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64(), mask=null), pa.array(n, pa.int64()), pa.array(key, pa.binary()), *nothing], names=names)
+            if answers:
+                owner, shingle, place = _beginnings(own, answers, percent)
+                for k in range(0, len(owner), 1 << 16):
+                    which = owner[k : k + (1 << 16)]
+                    columns = [pa.nulls(len(which), pa.int64()), pa.array(sizes[which], pa.int64()), fixed(which), pa.array(shingle[k : k + (1 << 16)].astype(np.int64)), pa.array(place[k : k + (1 << 16)].astype(np.int32))]
+                    yield pa.RecordBatch.from_arrays(columns, names=names)
 
-    def runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = None
         for batch in batches:
-            batch = pa.Table.from_batches([batch] if held is None else [held, batch]).combine_chunks().to_batches()[0]
-            s = batch.column(0).to_numpy()
-            tail = int(np.searchsorted(s, s[-1]))  # the last shingle's rows may go on
-            same = s[1:] == s[:-1]
-            many = np.zeros(len(s), bool)
-            many[1:] |= same
-            many[:-1] |= same
-            if len(s) - tail > 100_000:  # a very large group flows on; its last two rows know each other
-                yield batch.slice(0, len(s) - 2).filter(pa.array(many[:-2]))
-                held = batch.slice(len(s) - 2)
+            for part, kind, raw in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), batch.column(3), strict=True):
+                if kind == TEXTS:
+                    if own is not None:
+                        yield from ended()
+                    own, answers = _unpacked(raw.as_py()), []
+                else:
+                    answers.append((part, _unpacked(raw.as_py())))
+        if own is not None:
+            yield from ended()
+
+    return counted.repartition(F.col("chunk")).sortWithinPartitions("chunk", "kind", "part").mapInArrow(starts, SETS)
+
+
+class PrefixTree:
+    """Sets of numbers in a tree by their common beginnings, widespread numbers first."""
+
+    def __init__(self, sets: list[np.ndarray]):
+        self.numbers, count = np.unique(np.concatenate(sets), return_counts=True)
+        order = np.argsort(-count, kind="stable")
+        rank = np.empty(len(order), np.int64)
+        rank[order] = np.arange(len(order))
+        self.by_rank = self.numbers[order]
+        ordered = [np.sort(rank[np.searchsorted(self.numbers, x)]) for x in sets]
+        self.places = sorted(range(len(sets)), key=lambda k: ordered[k].astype(">u4").tobytes())
+        self.sets = [ordered[k] for k in self.places]
+        self.common = np.zeros(len(sets), np.int64)  # with the set before
+        for k in range(1, len(sets)):
+            x, y = self.sets[k - 1], self.sets[k]
+            m = min(len(x), len(y))
+            apart = np.flatnonzero(x[:m] != y[:m])
+            self.common[k] = apart[0] if len(apart) else m
+        self.sizes = np.array([len(x) for x in self.sets])
+
+    def similar(self, probe: np.ndarray, percent: int = PERCENT) -> list[int]:
+        """Numbers, in the order given, of the sets similar enough to the probe (distinct numbers, sorted)."""
+        n, out = len(probe), []
+        at = np.minimum(np.searchsorted(probe, self.by_rank), max(n - 1, 0))
+        hits = np.concatenate([[0], np.cumsum(probe[at] == self.by_rank)]) if n else np.zeros(len(self.by_rank) + 1, np.int64)
+        # (first set, end, depth, overlap): a subtree whose sets share ``depth`` numbers
+        todo = [(0, len(self.sets), 0, 0)]
+        while todo:
+            first, end, depth, overlap = todo.pop()
+            x = self.sets[first]
+            stem = int(self.common[first + 1 : end].min()) if end - first > 1 else len(x)
+            overlap += int((hits[x[depth:stem] + 1] - hits[x[depth:stem]]).sum())
+            sizes = self.sizes[first:end]
+            longest, shortest = int(sizes.max()), int(sizes.min())
+            left = int(hits[-1] - (hits[x[stem - 1] + 1] if stem else 0))  # of the probe, from here on
+            if overlap + longest - stem < least_overlap(n, longest, percent) or overlap + left < least_overlap(n, shortest, percent):
                 continue
-            if tail:
-                yield batch.slice(0, tail).filter(pa.array(many[:tail]))
-            held = batch.slice(tail)
-        if held is not None and held.num_rows > 1:
-            yield held
-
-    spread = starts.repartition(F.col("shingle")).sortWithinPartitions("shingle")
-    return spread.mapInArrow(runs, "shingle long, rep long, n int, place int")
+            if end - first == 1:
+                if stem and overlap >= least_overlap(n, len(x), percent):
+                    out.append(self.places[first])
+                continue
+            cuts = [first, *(first + 1 + np.flatnonzero(self.common[first + 1 : end] == stem)).tolist(), end]
+            todo += [(a, b, stem, overlap) for a, b in zip(cuts, cuts[1:], strict=False)]
+        return sorted(out)
 
 
-def _verified(pairs: DataFrame, texts: DataFrame, sent, percent: int) -> DataFrame:
-    """The (a, b) of ``pairs`` whose sets are similar enough; each a's partners are one tree."""
-    both = pairs.select("a", F.col("b").alias("id")).unionByName(pairs.select("a", F.col("a").alias("id")).distinct())
-    rows = both.join(texts, both.id == texts.rep).select("a", "id", (F.col("id") == F.col("a")).alias("probe"), "text")
+def _verified(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
+    """The (a, b) of ``pairs`` whose sets are similar enough; a's partners make trees, in slices."""
+    slices = pairs.groupBy("a").agg(F.ceil(F.count("*") / TREE_SETS).cast("int").alias("slices"))
+    cut = pairs.join(slices, "a").select("a", "b", F.pmod(F.xxhash64("b"), "slices").cast("int").alias("slice"))
+    both = cut.select("a", "slice", F.col("b").alias("id")).unionByName(slices.select("a", F.explode(F.sequence(F.lit(0), F.col("slices") - 1)).alias("slice"), F.col("a").alias("id")))
+    rows = both.join(texts, both.id == texts.rep).select("a", "slice", "id", (F.col("id") == F.col("a")).alias("probe"), "text")
 
     def walk(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def tree(probe: np.ndarray, sets: list[tuple[int, np.ndarray]]) -> list[int]:
-            """Ids of the sets similar to the probe. The sets' common beginnings are walked once."""
-            known, out = np.sort(probe), []
-            sets = sorted(((x[::-1], i) for i, x in sets), key=lambda s: s[0].tobytes())  # widespread first: longer common beginnings
-            path, overlap = np.empty(0, np.uint64), np.zeros(1, np.int64)
-            for x, i in sets:
-                need = least_overlap(len(x), len(probe), percent)
-                if need > min(len(x), len(probe)):
-                    continue
-                m = min(len(path), len(x))
-                apart = np.flatnonzero(path[:m] != x[:m])
-                depth = int(apart[0]) if len(apart) else m
-                if overlap[depth] + min(len(x) - depth, len(probe) - overlap[depth]) < need:
-                    continue
-                rest = x[depth:]
-                at = np.searchsorted(known, rest)
-                hit = known[np.minimum(at, len(known) - 1)] == rest
-                overlap = np.concatenate([overlap[: depth + 1], overlap[depth] + np.cumsum(hit)])
-                path = x
-                if overlap[-1] >= need:
-                    out.append(i)
-            return out
-
-        now, probe, waiting = None, None, []
+        now, probes, ids, sets, size = None, [], [], [], 0
+
+        def found() -> list[tuple[int, int]]:
+            tree = PrefixTree(sets)
+            return sorted({(now[0], ids[k]) for probe in probes for k in tree.similar(probe, percent)})
+
         for batch in batches:
             links: list[tuple[int, int]] = []
-            for a, i, is_probe, text in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
-                if a != now or is_probe:
-                    if waiting:
-                        links += [(now, j) for j in tree(probe, waiting)]
-                    now, probe, waiting = a, ordered(text, sent.value) if is_probe else probe, []
-                if not is_probe:
-                    waiting.append((i, ordered(text, sent.value)))
-                    if len(waiting) == 512:
-                        links += [(now, j) for j in tree(probe, waiting)]
-                        waiting = []
+            for a, part, i, is_probe, text in zip(*(batch.column(k).to_pylist() for k in range(4)), batch.column(4), strict=True):
+                if (a, part) != now or size >= TREE_SHINGLES or len(sets) >= 2 * TREE_SETS:
+                    links += found() if sets else []
+                    probes, ids, sets, size = probes if (a, part) == now else [], [], [], 0
+                    now = (a, part)
+                numbers = np.unique(shingle_numbers(text.as_py()))
+                if is_probe:
+                    probes.append(numbers)
+                elif len(numbers):
+                    ids.append(i)
+                    sets.append(numbers)
+                    size += len(numbers)
+            yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in links], pa.int64()) for k in (0, 1)], names=["a", "b"])
+        if sets:
+            links = found()
             yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in links], pa.int64()) for k in (0, 1)], names=["a", "b"])
-        if waiting:
-            yield pa.RecordBatch.from_arrays([pa.array([now] * len(found := tree(probe, waiting)), pa.int64()), pa.array(found, pa.int64())], names=["a", "b"])
 
-    placed = rows.repartition(F.col("a")).sortWithinPartitions("a", F.desc("probe"), "id")
-    return placed.mapInArrow(walk, "a long, b long")
+    placed = rows.repartition("a", "slice").sortWithinPartitions("a", "slice", F.desc("probe"), "id")
+    return placed.mapInArrow(walk, "a long, b long").distinct()
 
 
 def join(docs: DataFrame, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
-    """(members: doc_id, n_shingles, rep; links: pairs a, b of representatives that tie every component)."""
+    """(members: doc_id, n_shingles, rep; links: pairs a, b of ids that tie every component)."""
     spark = docs.sparkSession
-    sent = spark.sparkContext.broadcast(shingle_counts(docs))
-    sets = stored(_sets(docs, sent, percent), "sets")
-    reps = sets.where("key IS NOT NULL").groupBy("key").agg(F.min("doc_id").alias("rep"))
-    members = sets.select("doc_id", "n_shingles", "key").join(reps, "key", "left").select("doc_id", "n_shingles", F.coalesce("rep", "doc_id").alias("rep"))
-    members = stored(members, "members")
-    chosen = members.where("rep = doc_id").select("rep").distinct()
-    starts = sets.where("key IS NOT NULL").join(chosen, F.col("doc_id") == F.col("rep"), "left_semi")
-    starts = starts.select(F.posexplode("start").alias("place", "shingle"), F.col("doc_id").alias("rep"), F.col("n_shingles").cast("int").alias("n"))
-    shared = stored(_shared(starts.select("shingle", "rep", "n", "place")), "shared-starts")
-    texts = stored(docs.select(F.col("doc_id").cast("long").alias("rep"), "text").join(shared.select("rep").distinct(), "rep", "left_semi"), "texts")
+    size = docs.agg(F.sum(F.length("text").cast("long"))).first()[0] or 0  # one number
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-size // (6 * PART)))
+    sets = stored(_sets(_counted(_spread(docs, parts)), percent), "sets")
+    rows = sets.where("shingle IS NULL").select("doc_id", "n", "key")
+    reps = rows.where("key IS NOT NULL AND doc_id IS NOT NULL").groupBy("key").agg(F.min("doc_id").alias("rep"))
+    members = stored(rows.join(reps, "key", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("rep", "doc_id").alias("rep")), "members")
+    shared = sets.where("shingle IS NOT NULL").select("shingle", "key", "n", "place").distinct().join(reps, "key")
+    reach = F.expr(f"{100 + percent} * (n - place) div {percent} - n")  # size of the largest set that this one can be similar to
+    shared = stored(shared.select("shingle", "rep", "n", reach.alias("reach"), "place"), "shared-starts")
     discard(sets)
 
-    fits = F.expr(f"100 * least(n, a_n) >= {percent} * greatest(n, a_n)")
-    pivots = shared.groupBy("shingle").agg(F.min(F.struct("rep", "n")).alias("p")).select("shingle", F.col("p.rep").alias("a"), F.col("p.n").alias("a_n"))
-    first = shared.join(pivots, "shingle").where("a <> rep").where(fits).select("a", F.col("rep").alias("b")).distinct()
+    pivots = shared.groupBy("shingle").agg(F.min(F.struct("place", "rep", "n", "reach")).alias("p"), F.min("rep").alias("x"), F.max("rep").alias("y")).where("x < y")
+    pivots = pivots.select("shingle", F.col("p.rep").alias("a"), F.col("p.n").alias("a_n"), F.col("p.reach").alias("a_reach"))
+    first = shared.join(pivots, "shingle").where("a <> rep AND n <= a_reach AND a_n <= reach").select("a", F.col("rep").alias("b")).distinct()
     first = stored(first, "pairs")
-    links = stored(_verified(first, texts, sent, percent), "links")
+    known = docs.select(F.col("doc_id").cast("long").alias("rep"), "text")
+    ids = lambda pairs: pairs.select(F.explode(F.array("a", "b")).alias("rep")).distinct()
+    texts = stored(known.join(ids(first), "rep", "left_semi"), "texts")
+    links = stored(_verified(first, texts, percent), "links")
+    discard(texts)
+
+    # one id with several sets is one node
+    several = members.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.min("rep").alias("a"), F.max("rep").alias("z")).where("a < z").select("doc_id", "a")
+    same = stored(members.join(several, "doc_id").where("a <> rep").select("a", F.col("rep").alias("b")).distinct(), "same-ids")
+    links = links.unionByName(same)
 
     named = components(links, a="a", b="b").withColumnRenamed("node", "rep")
     labelled = shared.join(named, "rep", "left").withColumn("c", F.coalesce("component", "rep")).drop("component")
-    # shingles with the same members, as those of one shared passage, propose the same pairs: one of them will do
-    who = [F.count("*").alias("size"), *(F.sum(F.xxhash64("rep", F.lit(k)).cast("decimal(38,0)")).alias(f"s{k}") for k in (0, 1))]
-    mixed = labelled.groupBy("shingle").agg(F.min("c").alias("x"), F.max("c").alias("y"), *who).where("x < y")
-    mixed = mixed.groupBy("size", "s0", "s1").agg(F.min("shingle").alias("shingle")).select("shingle")
-    labelled = stored(labelled.join(mixed, "shingle", "left_semi"), "mixed-starts")
-    sides = labelled.select("shingle", "c").distinct()
-    across = sides.select("shingle", F.col("c").alias("c1")).join(sides.select("shingle", F.col("c").alias("c2")), "shingle").where("c1 < c2")
-    left = labelled.select("shingle", F.col("c").alias("c1"), F.col("rep").alias("r1"), F.col("n").alias("n1"), F.col("place").alias("p1"))
-    right = labelled.select("shingle", F.col("c").alias("c2"), F.col("rep").alias("r2"), F.col("n").alias("n2"), F.col("place").alias("p2"))
-    fits = f"100 * least(n1, n2) >= {percent} * greatest(n1, n2)"
-    reaches = f"{100 + percent} * (least(p1, p2) + least(n1 - p1, n2 - p2)) >= {percent} * (n1 + n2)"  # at most so many are shared
-    second = across.join(left, ["shingle", "c1"]).join(right, ["shingle", "c2"]).where(f"{fits} AND {reaches}")
-    second = second.select(F.least("r1", "r2").alias("a"), F.greatest("r1", "r2").alias("b")).distinct()
+    mixed = labelled.groupBy("shingle").agg(F.min("c").alias("x"), F.max("c").alias("y")).where("x < y").select("shingle")
+    labelled = stored(labelled.join(mixed, "shingle", "left_semi").select("shingle", "c", "rep", "n", "reach"), "mixed-starts")
+    # of two sets that have a chance at least the smaller one reaches its own size
+    one = labelled.where("reach >= n").select("shingle", *[F.col(x).alias(f"{x}1") for x in ("c", "rep", "n", "reach")])
+    two = labelled.select("shingle", *[F.col(x).alias(f"{x}2") for x in ("c", "rep", "n", "reach")])
+    second = one.join(two, "shingle").where("c1 <> c2 AND n1 <= reach2 AND n2 <= reach1 AND n1 <= n2").select(F.least("rep1", "rep2").alias("a"), F.greatest("rep1", "rep2").alias("b")).distinct()
     second = stored(second.join(first.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti"), "pairs")
-    more = stored(_verified(second, texts, sent, percent), "links")
+    texts = stored(known.join(ids(second), "rep", "left_semi"), "texts")
+    more = stored(_verified(second, texts, percent), "links")
     discard(shared, texts, first, labelled, second)
-    sent.unpersist()
     return members, links.unionByName(more)
 
 

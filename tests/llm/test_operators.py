@@ -131,6 +131,49 @@ def test_jaccard_classes(spark):
     assert jaccard.classes(empty(spark)).count() == 0
 
 
+@pytest.mark.parametrize("chunk, listed", [(3_000_000, 255), (700, 255), (3_000, 3)])
+def test_jaccard_large_groups_and_repeated_ids(spark, monkeypatch, chunk, listed):
+    """Groups of copies, altered copies of an original, a line in many texts, rows of one id: as by brute force."""
+    monkeypatch.setattr(jaccard, "CHUNK", chunk)
+    monkeypatch.setattr(jaccard, "LISTED", listed)
+    monkeypatch.setattr(jaccard, "TREE_SETS", 16)
+    rng = random.Random(11)
+    line, base = prose(30, rng), prose(120, rng).split()
+    rows = [(k, " ".join(base)) for k in range(40)]
+    for k in range(40, 160):
+        w = list(base)
+        for _ in range(rng.randint(1, 4)):
+            w[rng.randrange(len(w))] = rng.choice(VOCAB)
+        rows.append((k, " ".join(w)))
+    rows += [(k, f"{line} {prose(rng.randint(1, 12), rng)}") for k in range(200, 280)]
+    rows += [(k, prose(rng.randint(1, 9), rng)) for k in range(300, 330)]
+    rng.shuffle(rows)
+    texts = dict(rows)
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard.classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == brute_classes(texts)
+    # an id with two texts ties what either is similar to; rows without an id tie nothing
+    more = [(205, texts[41]), (205, ""), (None, texts[0]), (None, texts[300]), (None, prose(60, rng)), (None, None)]
+    rows = jaccard.classes(spark.createDataFrame([*rows, *more], "doc_id long, text string")).collect()
+    assert len(rows) == len(texts) + 6
+    by = {r["doc_id"]: set() for r in rows}
+    for r in rows:
+        by[r["doc_id"]].add(r["component_id"])
+    want = brute_classes(texts)
+    tied = {want[41][1], want[205][1]}
+    assert all(by[k] == {min(tied) if want[k][1] in tied else want[k][1]} for k in texts)
+    assert sorted(by[None], key=str) == sorted({min(by[0]), min(by[300]), None}, key=str)
+
+
+def test_prefix_tree_by_definition():
+    rng = np.random.default_rng(3)
+    for _ in range(60):
+        base = rng.integers(0, 60, 30)
+        sets = [np.unique(np.where(rng.random(30) < rng.random() * 0.3, rng.integers(0, 200, 30), base)).astype(np.uint64) for _ in range(20)]
+        probe = np.unique(base).astype(np.uint64)
+        want = [k for k, x in enumerate(sets) if 100 * len(np.intersect1d(x, probe)) >= 75 * len(np.union1d(x, probe))]
+        assert jaccard.PrefixTree(sets).similar(probe) == want
+
+
 def test_compact_windows_by_definition():
     x = np.random.default_rng(2).integers(0, 2**63, 300).astype(np.uint64)
     want = set()
