@@ -15,8 +15,7 @@ from collections.abc import Iterable
 import numpy as np
 
 #: Words whose ids a worker remembers at most; then it starts afresh.
-REMEMBERED = 1_600_000
-
+REMEMBERED = 800_000
 
 
 def _byte_chars() -> dict[int, str]:
@@ -64,11 +63,9 @@ class WordIds:
                 start = end
 
     def _learn(self, words: set[str]) -> None:
-        todo = [w for w in words if w not in self.known]
-        if len(self.known) + len(todo) > REMEMBERED:
-            self.known, todo = {"": b""}, list(words)
+        todo = list(words)
         # "word." is "word" and "." to the pre-tokenizer, which parts letters from marks
-        stems = {w: (w[:-1], w[-1]) for w in todo if len(w) > 1 and w[-1] in ".,!|" and w[-2].isalpha()}
+        stems = {w: (w[:-1], w[-1]) for w in todo if len(w) > 1 and w[-1] in ".,!|" and _ends_in_letter(w[:-1])}
         parts = {x for pair in stems.values() for x in pair}
         parts.update(w for w in todo if w not in stems)
         self._fill([x for x in parts if x not in self.known])
@@ -78,8 +75,35 @@ class WordIds:
     def encode(self, texts: Iterable[str | None]) -> list[bytes]:
         """Little-endian ids of each text; none for null."""
         split = [(x or "").replace("\n", " ").split(" ") for x in texts]
-        self._learn(set().union(*split) - {""})
-        return [b"".join(map(self.known.__getitem__, x)) for x in split]
+        if len(self.known) > REMEMBERED:
+            self.known = {"": b""}
+        found = [list(map(self.known.get, x)) for x in split]
+        self._learn({w for words, ids in zip(split, found, strict=True) if None in ids for w, x in zip(words, ids, strict=True) if x is None})
+        for words, ids in zip(split, found, strict=True):
+            if None in ids:
+                ids[:] = [self.known[w] if x is None else x for w, x in zip(words, ids, strict=True)]
+        return [b"".join(x) for x in found]
+
+
+def _ends_in_letter(word: str) -> bool:
+    """Whether a word still ends in a letter once it is composed and in lower case (U+0130 does not)."""
+    last = word[-1]
+    return last.isalpha() and (last.isascii() or unicodedata.category(unicodedata.normalize("NFC", word).lower()[-1])[0] == "L")
+
+
+def word_ids(path: str) -> WordIds:
+    """The encoder of a file that this process has, with the words it remembers from task to task.
+
+    It hangs on the library's module: the functions of this package reach workers
+    by value, and their own globals end with a task.
+    """
+    import tokenizers
+
+    held = tokenizers.__dict__.setdefault("_held_word_ids", {})
+    if path not in held:
+        held[path] = WordIds(path)
+    return held[path]
+
 
 def ranked_encoder(path: str):
     """A ``tiktoken`` encoder of a rank file; text of special tokens is ordinary."""

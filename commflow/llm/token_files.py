@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from commflow.llm.encode import WordIds
+from commflow.llm.encode import word_ids
 from commflow.llm.shared import fresh_folder, open_store, stored
 
 MAGIC = b"VTOK0001"
@@ -77,7 +77,7 @@ def encoded(docs: DataFrame, tokenizer: str, end_id: int = END_ID) -> DataFrame:
     """
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        words = WordIds(tokenizer)
+        words = word_ids(tokenizer)
         end = np.array([end_id], words.dtype).tobytes()
         total = np.zeros(max(words.tokenizer.get_vocab_size(), end_id + 1), np.int64)
         names = [x.split()[0] for x in ENCODED.split(", ")]
