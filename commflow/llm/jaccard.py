@@ -45,13 +45,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from commflow.llm.shared import discard, stored
-from commflow.llm.shingles import shingle_numbers
+from commflow.llm.shingles import text_shingles
 from commflow.operators.components import components
 
 PERCENT = 75
 #: Shingles that a task counts at once, and shingles of a part, about.
-CHUNK = 3_000_000
-PART = 6_000_000
+CHUNK = 1_500_000
+PART = 4_000_000
 #: A shingle of so many texts of a chunk is counted, not listed, in its part.
 LISTED = 255
 #: Sets of one prefix tree, and shingles in it.
@@ -155,8 +155,8 @@ def _spread(docs: DataFrame, parts: int) -> DataFrame:
 
         number, held = TaskContext.get().partitionId() << 32, _Chunk()
         for batch in batches:
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                held.add(doc_id, np.unique(shingle_numbers(text.as_py())))
+            for doc_id, numbers in zip(batch.column(0).to_pylist(), text_shingles(batch.column(1)), strict=True):
+                held.add(doc_id, np.unique(numbers))
                 if held.full():
                     yield _block_rows(list(held.rows(number, parts)))
                     number, held = number + 1, _Chunk()
@@ -340,12 +340,12 @@ def _verified(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
 
         for batch in batches:
             links: list[tuple[int, int]] = []
-            for a, part, i, is_probe, text in zip(*(batch.column(k).to_pylist() for k in range(4)), batch.column(4), strict=True):
+            for a, part, i, is_probe, numbers in zip(*(batch.column(k).to_pylist() for k in range(4)), text_shingles(batch.column(4)), strict=True):
                 if (a, part) != now or size >= TREE_SHINGLES or len(sets) >= 2 * TREE_SETS:
                     links += found() if sets else []
                     probes, ids, sets, size = probes if (a, part) == now else [], [], [], 0
                     now = (a, part)
-                numbers = np.unique(shingle_numbers(text.as_py()))
+                numbers = np.unique(numbers)
                 if is_probe:
                     probes.append(numbers)
                 elif len(numbers):
