@@ -10,13 +10,15 @@ and blocks are joined to slots by number.
 
 Null text has size 0 and is taken 0 times; so is a text without words. A null
 source is a source of its own, last in order. A source without words has target
-0. Repeated rows are packed one by one; equal ids share one result row each.
-An empty table gives an empty result. Extra columns are
+0. Rows are packed and taken one by one, equal ids and equal rows too; a null id
+is a row like any other. An empty table gives an empty result. Extra columns are
 ignored. All draws follow from the seed, so reruns agree.
 
-No source gathers in one task: offsets come from sums over small buckets of
-each source, whose number grows with the table. The driver holds one row for
-each source and shard; a shard has ``shard_blocks`` blocks.
+Texts are read once, for their sizes; only ids, sources, sizes and a hash of the
+text go on. No source gathers in one task: offsets come from sums over small
+buckets of each source, whose number grows with the table. The driver holds one
+row for each source, and draws for at most ``GROUPS`` groups of shards; each
+group's own shards (of ``shard_blocks`` blocks) are drawn by a task.
 """
 
 from __future__ import annotations
@@ -28,8 +30,11 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-WORDS_SPLIT = " \\t\\n\\u000B\\u000C\\r"
+from commflow.llm.shared import discard, stored
+
 WEIGHTS = (5, 2, 1)
+#: Groups of shards that the driver draws for.
+GROUPS = 256
 
 
 def text_size(text: str = "text") -> F.Column:
@@ -93,34 +98,50 @@ def permuted(k: np.ndarray, n: np.ndarray, key: np.ndarray) -> np.ndarray:
     return x.astype(np.int64)
 
 
-def packed(docs: DataFrame, bucket_rows: int = 20_000) -> DataFrame:
-    """``docs`` with q_size, q_source and q_start: where the text begins among its source's words."""
-    rows = docs.withColumn("q_size", text_size()).withColumn("q_source", F.struct(F.col("source").isNull().alias("n"), F.coalesce("source", F.lit("")).alias("s")))
-    buckets = max(16, -(-docs.count() // bucket_rows))
-    rows = rows.withColumn("q_bucket", F.pmod(F.xxhash64("doc_id", "text"), F.lit(buckets)))
+def sized(docs: DataFrame) -> DataFrame:
+    """doc_id, source, q_source (never null), q_size and a hash of the text of every row, stored."""
+    kind = F.struct(F.col("source").isNull().alias("n"), F.coalesce("source", F.lit("")).alias("s"))
+    return stored(docs.select("doc_id", "source", kind.alias("q_source"), text_size().alias("q_size"), F.xxhash64("text").alias("q_text")), "mix-sizes")
+
+
+def packed(rows: DataFrame, bucket_rows: int = 20_000) -> DataFrame:
+    """``sized`` rows with q_start: where the text begins among its source's words. Stored."""
+    buckets = max(256, -(-rows.count() // bucket_rows))
+    rows = rows.withColumn("q_bucket", F.pmod(F.xxhash64("doc_id", "q_text"), F.lit(buckets)))
     sums = rows.groupBy("q_source", "q_bucket").agg(F.sum("q_size").alias("q_sum"))
     before = lambda w: F.coalesce(F.sum("q_sum").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     base = sums.withColumn("q_base", before(Window.partitionBy("q_source").orderBy("q_bucket"))).drop("q_sum")
-    inside = Window.partitionBy("q_source", "q_bucket").orderBy("doc_id", F.xxhash64("text"))
+    inside = Window.partitionBy("q_source", "q_bucket").orderBy("doc_id", "q_text")
     first = F.coalesce(F.sum("q_size").over(inside.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    return rows.join(base, ["q_source", "q_bucket"]).withColumn("q_start", F.col("q_base") + first).drop("q_base", "q_bucket")
+    placed = rows.join(base, ["q_source", "q_bucket"]).withColumn("q_start", F.col("q_base") + first)
+    return stored(placed.drop("q_base", "q_bucket", "q_text"), "mix-places")
 
 
-def plan(docs: DataFrame, block_words: int, shard_blocks: int, seed: int, **limits) -> tuple[DataFrame, DataFrame]:
+def plan(rows: DataFrame, block_words: int, shard_blocks: int, seed: int, **limits) -> tuple[DataFrame, DataFrame]:
     """(sources with size and target, draws with shard, source, first slot and slots)."""
-    spark = docs.sparkSession
-    sizes = {r["source"]: r["n"] for r in docs.groupBy("source").agg(F.sum(text_size()).alias("n")).toLocalIterator()}
+    spark = rows.sparkSession
+    sizes = {r["source"]: r["n"] for r in rows.groupBy("source").agg(F.sum("q_size").alias("n")).toLocalIterator()}  # one row for each source
     wanted = targets(sizes, **limits)
     names = [s for s in sorted(sizes, key=lambda s: (s is None, (s or "").encode("utf-8", "surrogatepass")))]
     blocks = np.array([-(-sizes[s] // block_words) for s in names], np.int64)
     quotas = np.array([round(wanted[s] / sizes[s] * b) if sizes[s] else 0 for s, b in zip(names, blocks, strict=True)], np.int64)
-    counts = shard_counts(quotas, shard_blocks, seed) if len(names) else np.zeros((0, 0), np.int64)
-    firsts = np.cumsum(counts, axis=0) - counts
+    shards = -(-int(quotas.sum()) // shard_blocks)
+    in_group = -(-shards // GROUPS) or 1  # shards of a group
+    drawn = shard_counts(quotas, in_group * shard_blocks, seed) if len(names) else np.zeros((0, 0), np.int64)
+    starts = np.cumsum(drawn, axis=0) - drawn
     info = spark.createDataFrame([(s, sizes[s], float(wanted[s])) for s in names], "source string, source_size long, target double")
-    draws = pd.DataFrame({"shard": np.repeat(np.arange(len(counts)), len(names)), "k": np.tile(np.arange(len(names)), len(counts)), "first": firsts.reshape(-1), "slots": counts.reshape(-1)})
-    draws = draws[draws.slots > 0].assign(source=lambda d: [names[i] for i in d.k], blocks=lambda d: blocks[d.k], k=lambda d: d.k)
-    schema = "shard long, k long, first long, slots long, source string, blocks long"
-    return info, spark.createDataFrame([tuple(x) for x in draws.itertuples(index=False)], schema)
+    groups = spark.createDataFrame([(g, x.tolist(), y.tolist()) for g, (x, y) in enumerate(zip(drawn, starts, strict=True))], "number long, counts array<long>, starts array<long>")
+
+    def draw(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for frame in frames:
+            for g, count, start in zip(frame["number"], frame["counts"], frame["starts"], strict=True):
+                own = shard_counts(np.asarray(count, np.int64), shard_blocks, seed + 1 + int(g))
+                first = np.cumsum(own, axis=0) - own + np.asarray(start, np.int64)
+                shard, k = np.nonzero(own)
+                yield pd.DataFrame({"shard": g * in_group + shard, "k": k, "first": first[shard, k], "slots": own[shard, k], "blocks": blocks[k], "source": [names[x] for x in k]})
+
+    spread = groups.repartition(min(max(1, len(drawn)), int(spark.conf.get("spark.sql.shuffle.partitions"))), "number")
+    return info, spread.mapInPandas(draw, "shard long, k long, first long, slots long, blocks long, source string")
 
 
 def slots(draws: DataFrame, seed: int) -> DataFrame:
@@ -138,18 +159,34 @@ def slots(draws: DataFrame, seed: int) -> DataFrame:
     return placed.select("shard", "pass_no", "block", F.struct("n", "s").alias("q_source"))
 
 
-def pieces(docs: DataFrame, block_words: int = 128, shard_blocks: int = 8192, seed: int = 17, **limits) -> tuple[DataFrame, DataFrame]:
-    """(sources, the mix): rows of the mix are runs of words of ``docs`` rows.
+def mixed_rows(docs: DataFrame, block_words: int = 128, shard_blocks: int = 8192, seed: int = 17, **limits) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(sources, every row with its place, the mix): rows of the mix are runs of words of ``docs`` rows.
 
-    The mix has doc_id, source, q_size, shard, pass_no, block, from_word
-    (counted from 0 in the text) and words.
+    The mix has doc_id, q_source, q_start (which name the row), q_size, shard,
+    pass_no, block, from_word (counted from 0 in the text) and words.
     """
-    docs = docs.select("doc_id", "text", "source")
-    info, draws = plan(docs, block_words, shard_blocks, seed, **limits)
-    rows = packed(docs).where("q_size > 0").drop("text")
+    rows = sized(docs.select("doc_id", "text", "source"))
+    info, draws = plan(rows, block_words, shard_blocks, seed, **limits)
+    places = packed(rows)
+    discard(rows)
     last = F.floor((F.col("q_start") + F.col("q_size") - 1) / block_words).cast("long")
-    rows = rows.withColumn("block", F.explode(F.sequence(F.floor(F.col("q_start") / block_words).cast("long"), last)))
+    spread = places.drop("source").where("q_size > 0").withColumn("block", F.explode(F.sequence(F.floor(F.col("q_start") / block_words).cast("long"), last)))
     from_word = F.greatest(F.lit(0), F.col("block") * block_words - F.col("q_start"))
     end_word = F.least(F.col("q_size"), (F.col("block") + 1) * block_words - F.col("q_start"))
-    mix = rows.join(slots(draws, seed), ["q_source", "block"]).withColumn("from_word", from_word).withColumn("words", end_word - from_word)
+    mix = spread.join(slots(draws, seed), ["q_source", "block"]).withColumn("from_word", from_word).withColumn("words", end_word - from_word)
+    return info, places, mix
+
+
+def pieces(docs: DataFrame, **settings) -> tuple[DataFrame, DataFrame]:
+    """(sources, the mix) of ``mixed_rows``."""
+    info, _, mix = mixed_rows(docs, **settings)
     return info, mix.drop("q_source", "q_start")
+
+
+def taken(docs: DataFrame, **settings) -> DataFrame:
+    """doc_id, size, source_size, target and taken of every row."""
+    info, places, mix = mixed_rows(docs, **settings)
+    sums = mix.groupBy("q_source", "q_start").agg(F.sum("words").alias("taken")).withColumn("some", F.lit(True))
+    rows = places.withColumn("some", F.col("q_size") > 0).join(sums, ["q_source", "q_start", "some"], "left")
+    rows = rows.join(F.broadcast(info.withColumnRenamed("source", "of")), F.col("source").eqNullSafe(F.col("of")))
+    return rows.select("doc_id", F.col("q_size").alias("size"), "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"))

@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from commflow.llm import mixture
 from commflow.llm.shared import read_table
@@ -11,12 +10,7 @@ from commflow.llm.shared import read_table
 
 def op9_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How many words the mix takes of every document."""
-    docs = read_table(spark, sf_dir, "documents").select("doc_id", "text", "source")
-    info, mix = mixture.pieces(docs)
-    taken = mix.groupBy("doc_id").agg(F.sum("words").alias("taken"))
-    rows = docs.select("doc_id", mixture.text_size().alias("size"), "source").join(taken, "doc_id", "left")
-    rows = rows.join(F.broadcast(info).withColumnRenamed("source", "of"), F.col("source").eqNullSafe(F.col("of")))
-    return rows.select("doc_id", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).alias("taken"))
+    return mixture.taken(read_table(spark, sf_dir, "documents"))
 
 
 QUERIES = {"op9_mixture": op9_mixture}
