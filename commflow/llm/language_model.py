@@ -33,9 +33,9 @@ from commflow.llm import ngram_store as S
 from commflow.llm.shared import fresh_folder, stored
 
 #: Tokens counted at once by a task.
-CHUNK = 2_000_000
+CHUNK = 500_000
 #: Tokens of a part, about.
-PART_TOKENS = 16_000_000
+PART_TOKENS = 1_000_000
 
 BLOCKS = "kind string, n int, part int, block binary"
 PARTS = "kind string, n int, part int, block binary, file string, c1 long, c2 long, c3 long, c4 long, total long, entries long"
@@ -89,13 +89,13 @@ def _count(texts: DataFrame, order: int, parts: int) -> DataFrame:
         def blocks() -> list[tuple]:
             ids = np.concatenate(held)
             real = np.flatnonzero(ids != S.BEGIN)
-            grams = S.counted([ids[real - k] for k in range(order - 1, -1, -1)])
             words = S.counted([ids[real]])
+            ids >>= S.CUT
+            grams = S.counted([ids[real - k] for k in range(order - 1, -1, -1)])
             return [*_split("gram", order, *grams, parts), *_split("word", 1, *words, parts)]
 
         for batch in batches:
-            for x in batch.column(0):
-                ids = S.word_ids(x.as_py())
+            for ids in S.text_ids(batch.column(0)):
                 held += [np.full(order - 1, S.BEGIN, np.uint64), ids]
                 size += len(ids)
                 if size >= CHUNK:
@@ -141,17 +141,16 @@ def _add_up(blocks: DataFrame, folder: str, parts: int) -> DataFrame:
             order = np.argsort(key)
             name = f"{kind}{n}-{part}-{uuid.uuid4().hex}"
             S.save(folder, name, {"key": key[order].astype("<u8"), "count": S.narrow(counts[order])})
-            rows = [(kind, n, part, None, name, *(int((counts == k).sum()) for k in (1, 2, 3, 4)), int(counts.sum()), len(counts))]
+            rows = lambda new: pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*new, strict=True), kinds, strict=True)], names=names)
+            yield rows([(kind, n, part, None, name, *(int((counts == k).sum()) for k in (1, 2, 3, 4)), int(counts.sum()), len(counts))])
             if kind == "gram" and n > 1:
-                once = np.ones(len(counts), np.int64)
-                less, sums = S.counted(columns[1:], once)
-                rows += [(k, m, p, b, None, 0, 0, 0, 0, 0, 0) for k, m, p, b in _split("gram", n - 1, less, sums, parts)]
+                less, sums = S.counted(columns[1:], np.ones(len(counts), np.int64))
+                yield rows([(*x, None, 0, 0, 0, 0, 0, 0) for x in _split("gram", n - 1, less, sums, parts)])
                 for what, weight in (("total", counts), ("one", (counts == 1) * 1), ("two", (counts == 2) * 1), ("more", (counts > 2) * 1)):
                     some = np.flatnonzero(weight)
                     if len(some):
                         context, sums = S.counted([x[some] for x in columns[:-1]], weight[some])
-                        rows += [(k, m, p, b, None, 0, 0, 0, 0, 0, 0) for k, m, p, b in _split(what, n, context, sums, parts)]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
+                        yield rows([(*x, None, 0, 0, 0, 0, 0, 0) for x in _split(what, n, context, sums, parts)])
 
     placed = blocks.repartition("kind", "n", "part").sortWithinPartitions("kind", "n", "part")
     return placed.select("kind", "n", "part", "block").mapInArrow(add, PARTS)
@@ -247,15 +246,13 @@ def score(docs: DataFrame, model: Model, text: str = "text") -> DataFrame:
 
         for batch in batches:
             n, known, base, full = [], [], [], []
-            texts = batch.column(batch.schema.get_field_index(text))
-            start = 0
-            while start < len(texts):
-                held, sizes, size = [], [], 0
-                while start < len(texts) and size < CHUNK // 2:
-                    x = S.word_ids(texts[start].as_py())
-                    held += [np.full(m.order - 1, S.BEGIN, np.uint64), x]
-                    sizes.append(len(x))
-                    size, start = size + len(x), start + 1
+            held, sizes, size, left = [], [], 0, batch.num_rows
+            for x in S.text_ids(batch.column(batch.schema.get_field_index(text))):
+                held += [np.full(m.order - 1, S.BEGIN, np.uint64), x]
+                sizes.append(len(x))
+                size, left = size + len(x), left - 1
+                if left and size < CHUNK:
+                    continue
                 ids = np.concatenate(held)
                 real = np.flatnonzero(ids != S.BEGIN)
                 owner = np.repeat(np.arange(len(sizes)), sizes)
@@ -264,7 +261,8 @@ def score(docs: DataFrame, model: Model, text: str = "text") -> DataFrame:
                 n += sizes
                 known += [int(x) for x in total((count > 0) * 1.0)]
                 base += total(np.log10((count + 1) / (m.tokens + m.vocabulary + 1)))
-                full += total(np.log10(probability(ids, real)))
+                full += total(np.log10(probability(ids >> S.CUT, real)))
+                held, sizes, size = [], [], 0
             kept = [batch.column(batch.schema.get_field_index(c)) for c in own]
             yield pa.RecordBatch.from_arrays([*kept, pa.array(n, pa.int64()), pa.array(known, pa.int64()), pa.array(base, pa.float64()), pa.array(full, pa.float64())], names=[*own, "n_tokens", "n_known", "base_score", "score"])
 

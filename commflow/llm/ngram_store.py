@@ -1,7 +1,10 @@
 """Blocks and sorted hash arrays of n-grams.
 
-A word is a 48-bit number. Blocks carry n-grams and their counts between tasks;
-arrays hold sorted keys with values in files that workers map into memory.
+A word is a 64-bit number; within n-grams its upper 48 bits stand for it. Words
+that share them are one word to the n-grams (for tens of millions of different
+words that touches a few), not to the counts of words. Blocks carry n-grams and
+their counts between tasks; arrays hold sorted 64-bit keys with values in files
+that workers map into memory.
 """
 
 from __future__ import annotations
@@ -9,24 +12,25 @@ from __future__ import annotations
 import os
 import tempfile
 
+from collections.abc import Iterator
+
 import numpy as np
-import xxhash
+import pyarrow as pa
 
 from commflow.llm.shared import open_store
-from commflow.llm.shingles import mixed
+from commflow.llm.shingles import mixed, text_words
 
 #: Numbers of the mark before and after a text; no word has them but by chance.
-BEGIN, END = np.uint64(1), np.uint64(2)
+BEGIN, END = np.uint64(1 << 16), np.uint64(2 << 16)
+#: Bits of a word that n-grams do not keep.
+CUT = np.uint64(16)
 STEP = np.uint64(0x9E3779B97F4A7C15)
 
 
-def word_ids(text: str | None) -> np.ndarray:
-    """Numbers of the words of a text, its end included."""
-    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    out = np.empty(len(words) + 1, np.uint64)
-    out[:-1] = np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words)) >> np.uint64(16)
-    out[-1] = END
-    return out
+def text_ids(column: pa.Array) -> Iterator[np.ndarray]:
+    """Numbers of the words of each text, its end included."""
+    for words in text_words(column):
+        yield np.append(words, END)
 
 
 def keys(columns: list[np.ndarray]) -> np.ndarray:
@@ -56,13 +60,13 @@ def counted(columns: list[np.ndarray], counts: np.ndarray | None = None) -> tupl
     return [x[order[first]] for x in columns], sums.astype(np.int64)
 
 
-def _short(x: np.ndarray) -> bytes:
-    return np.ascontiguousarray(x, "<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes()
+def _short(x: np.ndarray, width: int) -> bytes:
+    return np.ascontiguousarray(x, "<u8").view(np.uint8).reshape(-1, 8)[:, :width].tobytes()
 
 
-def _long(raw: memoryview, n: int) -> np.ndarray:
+def _long(raw: memoryview, n: int, width: int) -> np.ndarray:
     out = np.zeros((n, 8), np.uint8)
-    out[:, :6] = np.frombuffer(raw, np.uint8, 6 * n).reshape(n, 6)
+    out[:, :width] = np.frombuffer(raw, np.uint8, width * n).reshape(n, width)
     return out.view("<u8").reshape(-1).astype(np.uint64)
 
 
@@ -77,15 +81,16 @@ def block(columns: list[np.ndarray], counts: np.ndarray) -> bytes:
     n = len(counts)
     first = np.flatnonzero(np.concatenate([[True], columns[0][1:] != columns[0][:-1]]))
     runs = np.diff(np.append(first, n))
-    head = np.array([n, len(first), len(columns), (runs >= 255).sum(), (counts >= 255).sum()], "<i8").tobytes()
-    return b"".join([head, _short(columns[0][first]), _small(runs), *map(_short, columns[1:]), _small(counts)])
+    width = 6 if all(int(x.max(initial=0)) < 1 << 48 for x in columns) else 8
+    head = np.array([n, len(first), len(columns), (runs >= 255).sum(), (counts >= 255).sum(), width], "<i8").tobytes()
+    return b"".join([head, _short(columns[0][first], width), _small(runs), *(_short(x, width) for x in columns[1:]), _small(counts)])
 
 
 def unblock(raw) -> tuple[list[np.ndarray], np.ndarray]:
     """The n-grams and counts of ``block``."""
     raw = memoryview(raw)
-    n, r, width, big_runs, big_counts = np.frombuffer(raw[:40], "<i8").tolist()
-    at = 40
+    n, r, words, big_runs, big_counts, width = np.frombuffer(raw[:48], "<i8").tolist()
+    at = 48
 
     def small(k: int, big: int) -> np.ndarray:
         nonlocal at
@@ -95,12 +100,12 @@ def unblock(raw) -> tuple[list[np.ndarray], np.ndarray]:
         at += 8 * big
         return x
 
-    heads = _long(raw[at:], r)
-    at += 6 * r
+    heads = _long(raw[at:], r, width)
+    at += width * r
     columns = [np.repeat(heads, small(r, big_runs))]
-    for _ in range(width - 1):
-        columns.append(_long(raw[at:], n))
-        at += 6 * n
+    for _ in range(words - 1):
+        columns.append(_long(raw[at:], n, width))
+        at += width * n
     return columns, small(n, big_counts)
 
 
