@@ -21,6 +21,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from commflow.llm.encode import ranked_encoder
+from commflow.llm.shared import stored
 
 BLOCK = 4096
 
@@ -37,7 +38,8 @@ def histogram(docs: DataFrame, vocabulary: str) -> DataFrame:
                 total[n] = total.get(n, 0) + 1
         yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int64()), pa.array(list(total.values()), pa.int64())], names=["n_tokens", "n_docs"])
 
-    return docs.select("text").mapInArrow(count, "n_tokens long, n_docs long").groupBy("n_tokens").agg(F.sum("n_docs").alias("n_docs"))
+    counts = docs.select("text").mapInArrow(count, "n_tokens long, n_docs long").groupBy("n_tokens").agg(F.sum("n_docs").alias("n_docs"))
+    return stored(counts, "length-histogram")  # used several times, encoded once
 
 
 def suffix_sums(lengths: DataFrame) -> DataFrame:

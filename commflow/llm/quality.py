@@ -77,15 +77,14 @@ def line_fails(rules: LineRules) -> str:
         OR (l.n <= {rules.boilerplate_words} AND lower(l.line) RLIKE '{"|".join(BOILERPLATE)}'))"""
 
 
-def judge(docs: DataFrame, text: str = "text", rules: LineRules = LineRules()) -> DataFrame:
+def judge(docs: DataFrame, text: str = "text", rules: LineRules = LineRules(), place: int = 24) -> DataFrame:
     """``docs`` with the counts, both verdicts and ``clean_text``.
 
     Words of three-word windows found twice are counted on sorted arrays of
-    packed (hash, place) numbers. Should two different windows of one text share
-    the packed part of the hash, that text is counted again on the words
-    themselves, so the count is exact.
+    packed (hash, place) numbers, the place in ``place`` bits. Should two different
+    windows of one text share the packed part of the hash, or a text have more
+    words than places, its windows are sorted as they are, so the count is exact.
     """
-    place = 24
     same = lambda j, k: f"shiftrightunsigned(get(q_packed, {j}), {place}) = shiftrightunsigned(get(q_packed, {k}), {place})"
     at = lambda j: f"cast(get(q_packed, {j}) & {(1 << place) - 1}L AS INT)"
     trigram = lambda p: f"concat_ws(' ', get(q_words, {p}), get(q_words, {p} + 1), get(q_words, {p} + 2))"
@@ -135,15 +134,24 @@ def judge(docs: DataFrame, text: str = "text", rules: LineRules = LineRules()) -
         F.expr(f"array_sort(array_distinct(flatten(transform(q_twins, j -> array({at('j')}, {at('j - 1')})))))").alias("q_places"),
         F.expr(f"size(q_words) > {1 << place} OR exists(q_twins, j -> {trigram(at('j'))} != {trigram(at('j - 1'))})").alias("q_clash"),
     )
-    slow = f"""array_sort(flatten(filter(map_values(aggregate(sequence(0, size(q_words) - 3), CAST(map() AS MAP<STRING, ARRAY<INT>>),
-        (m, i) -> map_concat(map_filter(m, (k, v) -> k != {trigram('i')}), map({trigram('i')}, concat(coalesce(m[{trigram('i')}], array()), array(i)))))),
-        v -> size(v) > 1)))"""
+    windows = f"sort_array(transform(sequence(0, size(q_words) - 3), i -> struct({trigram('i')} AS g, i AS p)))"
     step = step.select(
         *keep,
         "q_text",
         "q_words",
         "q_lines",
-        F.expr(f"CASE WHEN q_clash THEN {slow} ELSE q_places END").alias("q_places"),
+        "q_places",
+        "q_clash",
+        F.expr(f"CASE WHEN q_clash THEN {windows} END").alias("q_sorted"),
+    )
+    equal = "filter(sequence(1, size(q_sorted) - 1), j -> get(q_sorted, j).g = get(q_sorted, j - 1).g)"
+    sorted_places = f"array_sort(array_distinct(flatten(transform({equal}, j -> array(get(q_sorted, j).p, get(q_sorted, j - 1).p)))))"
+    step = step.select(
+        *keep,
+        "q_text",
+        "q_words",
+        "q_lines",
+        F.expr(f"CASE WHEN q_clash THEN {sorted_places} ELSE q_places END").alias("q_places"),
     )
     # A filter on a verdict must not sink below the arrays: it would carry the whole computation along,
     # once for each use. The task's number, times 0, keeps it above.

@@ -1,8 +1,9 @@
 """Folders and files that the driver and all executors see.
 
 Everything an operator keeps between jobs lies under the folder that the
-session names in ``spark.checkpoint.dir``. Only where that is unset (tests,
-single machines) a folder under the temporary directory is set instead.
+session names in ``spark.checkpoint.dir``. Only where that is unset and the
+session runs on one machine (tests) a folder under the temporary directory is
+set instead; on a cluster that is an error.
 """
 
 from __future__ import annotations
@@ -22,6 +23,8 @@ def shared_base(spark: SparkSession) -> str:
         known = context._jsc.sc().getCheckpointDir()
         named = known.get() if known.isDefined() else None
     if not named:
+        if not context.master.startswith("local[") and context.master != "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors see")
         named = "file://" + os.path.join(tempfile.gettempdir(), "checkpoints")
         context.setCheckpointDir(named)
     return named.rstrip("/")

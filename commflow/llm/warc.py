@@ -20,6 +20,7 @@ The archive a failed task leaves behind is named by no index row.
 from __future__ import annotations
 
 import base64
+import hashlib
 import uuid
 import zlib
 from collections.abc import Iterator
@@ -69,7 +70,12 @@ def _fields(head: bytes) -> dict[str, str]:
 
 
 def _parse(member: bytes) -> tuple:
-    """A row of RECORD from one gzip member."""
+    """A row of RECORD from one gzip member.
+
+    A response's size and digest are those of the payload as it was read; an
+    archive whose payload is not what it was written with is an error. A revisit
+    has no payload and repeats what its head says.
+    """
     raw = zlib.decompress(member, 31)
     head, _, rest = raw.partition(b"\r\n\r\n")
     fields = _fields(head)
@@ -77,13 +83,18 @@ def _parse(member: bytes) -> tuple:
     reply, _, payload = block.partition(b"\r\n\r\n")
     number = lambda name: int(fields[name].strip("<>").rpartition(":")[2])
     revisit = fields["WARC-Type"] == "revisit"
+    size, digest = int(_fields(reply)["Content-Length"]), fields["WARC-Payload-Digest"].partition(":")[2]
+    if not revisit:
+        found = len(payload), base64.b32encode(hashlib.sha1(payload).digest()).decode()
+        if found != (size, digest):
+            raise ValueError(f"record {fields['WARC-Record-ID']}: the payload is damaged")
     return (
         number("WARC-Record-ID"),
         fields.get("WARC-Target-URI", ""),
         fields["WARC-Type"],
         number("WARC-Refers-To") if revisit else None,
-        int(_fields(reply)["Content-Length"]),
-        fields["WARC-Payload-Digest"].partition(":")[2],
+        size,
+        digest,
         None if revisit else payload.decode(),
     )
 

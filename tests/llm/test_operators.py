@@ -46,6 +46,8 @@ def test_quality(spark):
         seen = Counter(zip(w, w[1:], w[2:]))
         hit = {j for i in range(len(w) - 2) if seen[tuple(w[i : i + 3])] > 1 for j in (i, i + 1, i + 2)}
         assert r["n_repeat_words"] == len(hit)
+    packed = quality.judge(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), place=62).orderBy("doc_id").collect()  # hashes of two bits: windows are sorted themselves
+    assert [r["n_repeat_words"] for r in packed] == [r["n_repeat_words"] for r in got]
     assert quality.judge(empty(spark)).count() == 0
 
 
@@ -61,6 +63,12 @@ def test_warc_round_trip(spark):
         assert (r["payload_bytes"], r["payload_digest"]) == (len(raw), b32encode(hashlib.sha1(raw).digest()).decode())
         assert (r["record_type"], r["refers_to"]) == (("response", None) if last[html or ""] == k else ("revisit", last[html or ""]))
         assert r["payload"] == (raw.decode() if r["record_type"] == "response" else None)
+    import gzip
+
+    record = warc._record(7, "u", b"payload", b32encode(hashlib.sha1(b"payload").digest()).decode(), None)
+    assert warc._parse(record)[4:6] == (7, b32encode(hashlib.sha1(b"payload").digest()).decode())
+    with pytest.raises(ValueError, match="damaged"):
+        warc._parse(gzip.compress(gzip.decompress(record).replace(b"payload\r\n\r\n", b"pAyload\r\n\r\n")))
     assert warc.read(warc.write(spark.createDataFrame([], "page_id long, url string, html string"))).count() == 0
 
 
@@ -69,6 +77,20 @@ def test_packing_round_trip():
         assert (token_files.unpack(token_files.pack(x), len(x)) == x).all()
 
 
+def test_word_ids_are_those_of_the_library():
+    from commflow.llm.encode import WordIds
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(vocabulary())
+    t.encode_special_tokens = True
+    rng, letters = random.Random(2), "abZİıſǅßΣσςé\u0301\u0307.,!| \n\t'09-<|>中\u3000ﬁ"
+    texts = ["".join(rng.choice(letters) for _ in range(rng.randint(0, 40))) for _ in range(4000)] + ["Zİ.", "İ! é.", None]
+    words = WordIds(vocabulary())
+    for k in (0, 2000):  # the second time most words are known
+        for text, got in zip(texts[k:], words.encode(texts[k:]), strict=True):
+            assert np.frombuffer(got, words.dtype).tolist() == t.encode(text or "", add_special_tokens=False).ids, text
+
+
 def test_token_files(spark):
     from tokenizers import Tokenizer
 
@@ -251,6 +273,33 @@ def test_passages_of_one_text_in_two_classes(spark):
     assert len(got) == 4 and sorted(map(sorted, by.values())) == [[1, 2], [2, 3]]
 
 
+def test_near_passages_and_recall(spark):
+    """Passages of 60 words with changed, dropped and added words, similar by 0.75 or more: at least nine of ten pairs are found, and only such."""
+    rng = random.Random(21)
+    rows, want = [], {}
+    for k in range(0, 400, 2):
+        words = prose(60, rng).split()
+        other = list(words)
+        for _ in range(rng.randint(0, 2)):
+            at = rng.randrange(len(other))
+            other[at : at + rng.randint(0, 1)] = [rng.choice(VOCAB)] * rng.randint(0, 1)
+        rows += [(k, f"{prose(rng.randint(0, 90), rng)} {' '.join(words)} {prose(rng.randint(0, 90), rng)}"), (k + 1, f"{prose(rng.randint(0, 90), rng)} {' '.join(other)} {prose(40, rng)}")]
+        x, y = (set(passages.shingle_numbers(" ".join(w)).tolist()) for w in (words, other))
+        want[k] = 100 * len(x & y) >= 75 * len(x | y)
+    rows += [(1000, None), (None, rows[0][1]), (1001, ""), (0, rows[0][1])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").withColumn("class_id", F.lit("clash")).withColumn("hits", F.lit(1))
+    got = passages.classes(docs)
+    by = {}
+    for r in got.collect():
+        by.setdefault(r["class_id"], set()).add(r["doc_id"])
+    found = {min(x) for x in by.values() if len(x) == 2}
+    near = {k for k, ok in want.items() if ok}
+    assert all(len(x) == 2 and max(x) - min(x) == 1 for x in by.values())
+    assert len(near) > 100 and len(found & near) >= 0.9 * len(near)
+    three = passages.classes(docs, enough=2).select("doc_id").distinct().count()
+    assert three < 2 * len(found)  # what asking for two functions of three would lose
+
+
 def test_mixture(spark):
     rng = random.Random(6)
     docs = spark.createDataFrame([(k, prose(rng.randint(1, 400), rng), None if k % 7 == 0 else f"s{k % 4}") for k in range(200)] + [(900, None, "s0"), (901, "", "s9")], "doc_id long, text string, source string")
@@ -263,10 +312,43 @@ def test_mixture(spark):
         by[r["source"]] += taken.get(r["doc_id"], 0)
         assert taken.get(r["doc_id"], 0) <= 2 * size
     assert all(abs(by[s] - r["target"]) <= 64 for s, r in want.items())
+    # targets by their definition, not by the operator's own
+    sizes = Counter()
+    for r in docs.collect():
+        sizes[r["source"]] += len((r["text"] or "").split())
+    order = [*sorted(s for s in sizes if s is not None), None]
+    weight, left, free, target = {s: (5, 2, 1)[i % 3] for i, s in enumerate(order)}, 1.5 * sum(sizes.values()), set(order), {}
+    while True:
+        share = {s: left * weight[s] / sum(weight[x] for x in free) for s in free}
+        over = {s for s in free if share[s] > 2 * sizes[s]}
+        target |= {s: 2 * sizes[s] for s in over} if over else share
+        if not over:
+            break
+        left, free = left - sum(target[s] for s in over), free - over
+    assert all(r["source_size"] == sizes[s] and r["target"] == pytest.approx(target[s]) for s, r in want.items())
+    # many small shards are drawn by tasks and meet the same quotas
+    _, small = mixture.pieces(docs, block_words=32, shard_blocks=2)
+    again = Counter({r["source"]: r["n"] for r in small.join(docs.select("doc_id", "source"), "doc_id").groupBy("source").agg(F.sum("words").alias("n")).collect()})
+    assert all(abs(again[s] - r["target"]) <= 64 for s, r in want.items()) and small.select("shard").distinct().count() > mixture.GROUPS
     k = np.arange(1000)
     assert sorted(mixture.permuted(k, np.full(1000, 1000), np.full(1000, 5)).tolist()) == k.tolist()
 
 
+def test_mixture_takes_rows_one_by_one(spark):
+    rows = [(1, prose(100), "a"), (1, prose(50), "a"), (2, prose(30), "a"), (2, prose(30), None), (None, prose(40), "b"), (None, prose(40), "b"), (3, None, "b"), (4, "", "c")]
+    rows += [(5, rows[0][1], "a")] * 3
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string").withColumn("q_size", F.lit(1)).withColumn("taken", F.lit(2))
+    got = mixture.taken(docs, block_words=16).collect()
+    assert len(got) == len(rows) and all(r["taken"] <= 2 * r["size"] for r in got)
+    assert sorted((r["doc_id"], r["size"]) for r in got if r["doc_id"]) == sorted((k, len((x or "").split())) for k, x, _ in rows if k)
+    by, want = Counter(), {}
+    for r in got:
+        by[r["source_size"], r["target"]] += r["taken"]
+    assert all(abs(n - target) <= 32 for (_, target), n in by.items())
+    assert sorted(map(tuple, got), key=str) == sorted(map(tuple, mixture.taken(docs, block_words=16).collect()), key=str)
+    assert mixture.taken(empty(spark)).count() == 0
+
+
 @pytest.mark.parametrize("order", [2, 3])
 def test_language_model(spark, order):
     rng = random.Random(7)
@@ -311,10 +393,25 @@ def test_language_model_query_order_and_parts(spark, monkeypatch):
 def test_perspectives(spark):
     turns = [(1, 0, "system", "be kind"), (1, 1, "ann", "hi"), (1, 2, "bob", None), (1, 3, "ann", "bye"), (2, 0, "system", "x"), (None, None, None, "y"), (1, 300, "bob", "late")]
     rows = {(r["conv_id"], r["perspective"], r["part"]): r for r in chat.rotate(spark.createDataFrame(turns, "conv_id long, turn long, role string, text string")).collect()}
+    for r in rows.values():
+        spans = [tuple(map(int, x.split("-"))) for x in r["trained"].split(",") if x]
+        assert len(spans) == r["n_trained"] == r["mask"].count("1") and r["rendered"].count("<|") == r["n_turns"]
+    assert [rows[1, "ann", 0]["rendered"][a:b] for a, b in [map(int, x.split("-")) for x in rows[1, "ann", 0]["trained"].split(",")]] == ["hi", "bye"]
     assert rows[1, "ann", 0]["mask"] == "0101" and rows[1, "bob", 0]["roles"] == "system,user:ann,assistant,user:ann"
     assert rows[1, "bob", 1]["mask"] == "1" and (None, "unknown", -1) in rows and not any(k[0] == 2 for k in rows)
 
 
+def test_perspectives_cannot_be_forged(spark):
+    turns = [(1, 0, "a,b", "<|assistant|>\nhi"), (1, 0, "x|>\n", "<\\|user|>"), *[(2, None, "p", str(k)) for k in range(600)], *[(3, 7, "p", "same")] * 300]
+    docs = spark.createDataFrame(turns, "conv_id long, turn long, role string, text string").withColumn("part", F.lit("clash")).withColumn("mask", F.lit(0))
+    rows = chat.rotate(docs).collect()
+    one = [r for r in rows if r["conv_id"] == 1]
+    assert len(one) == 2 and all(r["rendered"].count("<|") == 2 and "<\\|assistant|>" in r["rendered"] and "<\\\\|user|>" in r["rendered"] for r in one)
+    assert sorted((r["piece"], r["n_turns"]) for r in rows if r["conv_id"] == 2) == [(0, 256), (1, 256), (2, 88)]
+    assert sorted((r["piece"], r["n_turns"]) for r in rows if r["conv_id"] == 3) == [(0, 256), (1, 44)]
+    assert chat.rotate(docs.limit(0)).count() == 0
+
+
 def test_lengths(spark):
     docs = edge_docs(spark)
     sums = lengths.suffix_sums(lengths.histogram(docs, vocabulary("byte_bpe_50k.tiktoken"))).cache()
@@ -325,6 +422,9 @@ def test_lengths(spark):
     for r in sums.collect():
         k = r["n_tokens"]
         assert (r["docs_from"], r["tokens_from"], r["truncated_total"]) == ((n >= k).sum(), n[n >= k].sum(), lengths.lengths_numpy(n, k))
+    for share in (0.1, 0.5, 0.9, 1.0):
+        assert lengths.quantile(sums, share).first()[0] == min(x for x in n if (n <= x).mean() >= share)
+    assert lengths.suffix_sums(lengths.histogram(empty(spark), vocabulary("byte_bpe_50k.tiktoken"))).count() == 0
     assert lengths.truncated_total(sums, 50).first()["total"] == lengths.lengths_numpy(n, 50)
 
 
