@@ -16,6 +16,8 @@ def ensure_checkpoint_folder(spark) -> None:
     context = spark.sparkContext
     if not context._jsc.sc().getCheckpointDir().isDefined():
         named = spark.conf.get("spark.checkpoint.dir", None)
+        if not named and not (context.master == "local" or context.master.startswith("local[")):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors see")
         context.setCheckpointDir(named or "file://" + os.path.join(tempfile.gettempdir(), "checkpoints"))
 
 

@@ -7,7 +7,7 @@ by the first stage; repeated rows with one id are one document from the second.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from commflow.llm import cut, decontaminate, jaccard, mixture, quality, token_files
@@ -24,9 +24,10 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group: the one with the smallest id."""
+    """One document of each group: the one with the smallest id; of rows with one id the one with the least text."""
     first = jaccard.classes(docs).where("doc_id = component_id").select("doc_id").distinct()
-    return docs.select(*COLUMNS).join(first, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*COLUMNS)
+    place = F.row_number().over(Window.partitionBy("doc_id").orderBy("text", "lang", "source"))
+    return docs.select(*COLUMNS).join(first, "doc_id", "left_semi").withColumn("q_place", place).where("q_place = 1").select(*COLUMNS)
 
 
 def benchmark_decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -55,7 +56,7 @@ STAGES = [
     ("token-ID / binary output", token_output),
 ]
 
-#: The permutations and the tokenizer have no SQL; tests hold every stage against plain Python.
+#: The permutations and the tokenizer have no SQL; tests/llm holds every stage's rows against plain Python.
 ORACLE_SQL = None
 
 
