@@ -11,11 +11,13 @@ from __future__ import annotations
 import unicodedata
 from array import array
 from collections.abc import Iterable
+from itertools import islice
 
 import numpy as np
 
-#: Words whose ids a worker remembers at most; then it starts afresh.
-REMEMBERED = 800_000
+#: Words whose ids a task remembers, about, and those that stay for the next task: the first met, which are the frequent ones.
+REMEMBERED = 600_000
+KEPT = 100_000
 
 
 def _byte_chars() -> dict[int, str]:
@@ -72,11 +74,15 @@ class WordIds:
         for word, (stem, mark) in stems.items():
             self.known[word] = self.known[stem] + self.known[mark]
 
+    def trim(self) -> None:
+        """Forget all but the first ``KEPT`` words."""
+        self.known = dict(islice(self.known.items(), KEPT))
+
     def encode(self, texts: Iterable[str | None]) -> list[bytes]:
         """Little-endian ids of each text; none for null."""
         split = [(x or "").replace("\n", " ").split(" ") for x in texts]
         if len(self.known) > REMEMBERED:
-            self.known = {"": b""}
+            self.trim()
         found = [list(map(self.known.get, x)) for x in split]
         self._learn({w for words, ids in zip(split, found, strict=True) if None in ids for w, x in zip(words, ids, strict=True) if x is None})
         for words, ids in zip(split, found, strict=True):
