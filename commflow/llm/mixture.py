@@ -173,7 +173,8 @@ def mixed_rows(docs: DataFrame, block_words: int = 128, shard_blocks: int = 8192
     spread = places.drop("source").where("q_size > 0").withColumn("block", F.explode(F.sequence(F.floor(F.col("q_start") / block_words).cast("long"), last)))
     from_word = F.greatest(F.lit(0), F.col("block") * block_words - F.col("q_start"))
     end_word = F.least(F.col("q_size"), (F.col("block") + 1) * block_words - F.col("q_start"))
-    mix = spread.join(slots(draws, seed), ["q_source", "block"]).withColumn("from_word", from_word).withColumn("words", end_word - from_word)
+    mix = spread.join(slots(draws, seed).hint("merge"), ["q_source", "block"])  # as many slots as blocks: not to be broadcast
+    mix = mix.withColumn("from_word", from_word).withColumn("words", end_word - from_word)
     return info, places, mix
 
 
