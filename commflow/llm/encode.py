@@ -16,7 +16,7 @@ from itertools import islice
 import numpy as np
 
 #: Words whose ids a task remembers, about, and those that stay for the next task: the first met, which are the frequent ones.
-REMEMBERED = 600_000
+REMEMBERED = 400_000
 KEPT = 100_000
 
 

@@ -32,7 +32,7 @@ from commflow.llm.shared import fresh_folder, open_store, stored
 MAGIC = b"VTOK0001"
 END_ID = 2
 #: Texts encoded at once, and ids aimed at in one file.
-BATCH = 1024
+BATCH = 256
 FILE_TOKENS = 64 << 20
 
 #: For each control byte: bytes of its four numbers, and their sum.
