@@ -141,7 +141,8 @@ def plan(rows: DataFrame, block_words: int, shard_blocks: int, seed: int, **limi
                 yield pd.DataFrame({"shard": g * in_group + shard, "k": k, "first": first[shard, k], "slots": own[shard, k], "blocks": blocks[k], "source": [names[x] for x in k]})
 
     spread = groups.repartition(min(max(1, len(drawn)), int(spark.conf.get("spark.sql.shuffle.partitions"))), "number")
-    return info, spread.mapInPandas(draw, "shard long, k long, first long, slots long, blocks long, source string")
+    draws = spread.mapInPandas(draw, "shard long, k long, first long, slots long, blocks long, source string")
+    return info, stored(draws, "mix-draws")
 
 
 def slots(draws: DataFrame, seed: int) -> DataFrame:
