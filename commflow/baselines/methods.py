@@ -10,14 +10,16 @@ from pyspark.sql import functions as F
 CLUSTERS = "t int, cluster_id long, node long, role string"
 
 
-def soft_factor(edges: DataFrame, k: int, alpha: float = 0.8, iterations: int = 100, seed: int = 1, most_nodes: int = 5000) -> DataFrame:
+def soft_factor(edges: DataFrame, k: int, alpha: float = 0.8, iterations: int = 600, seed: int = 1, tolerance: float = 1e-7) -> DataFrame:
     """Clusters of the fixed-count soft-factor method: (t, cluster_id, node, role), and k groups at every t.
 
     Each snapshot's adjacency is fitted by a sum over groups of node times node
     memberships; updates are multiplicative and lower the divergence from the
-    network (weight alpha) and from the snapshot before (1 - alpha). A run is
-    sequential in t and holds one network, so it is one task, for networks up to
-    ``most_nodes`` nodes at a time.
+    network (weight alpha) and from the snapshot before (1 - alpha), until none
+    moves a membership by ``tolerance`` or ``iterations`` are done. Only edges are
+    visited, so a round costs edges times k. A run is sequential in t, as the
+    method is: one task, which holds a snapshot's edges and memberships. The
+    number of groups is fixed by the method, also where the network has more.
     """
 
     def one(frame: pd.DataFrame) -> pd.DataFrame:
@@ -25,24 +27,23 @@ def soft_factor(edges: DataFrame, k: int, alpha: float = 0.8, iterations: int =
         for t, part in frame.sort_values(["t", "src", "dst"]).groupby("t"):
             nodes, ends = np.unique(np.concatenate([part["src"], part["dst"]]), return_inverse=True)
             n = len(nodes)
-            if n > most_nodes:
-                raise ValueError(f"{n} nodes in a snapshot; at most {most_nodes}")
-            w = np.zeros((n, n))
-            a, b = ends[: len(part)], ends[len(part) :]
-            w[a, b] = w[b, a] = 1
-            np.fill_diagonal(w, 1)
-            w /= w.sum()
+            a, b, own = ends[: len(part)], ends[len(part) :], np.arange(n)
+            a, b = np.concatenate([a, b, own]), np.concatenate([b, a, own])
+            w = 1 / len(a)
             past = np.array([before.get(v, np.full(k, 1 / (k * n))) for v in nodes])
             past /= past.sum()
             x = (past if before else rng.random((n, k))) + 1e-3 * rng.random((n, k)) / (n * k)
             x /= x.sum(0)
             lam = np.full(k, 1 / k)
             for _ in range(iterations):
-                ratio = w / np.maximum((x * lam) @ x.T, 1e-300)
-                pull = x * lam * (ratio @ x)
+                ratio = w / np.maximum(((x * lam)[a] * x[b]).sum(1), 1e-300)
+                pull = x * lam * np.stack([np.bincount(a, ratio * x[b, j], n) for j in range(k)], 1)
                 new = alpha * pull + ((1 - alpha) * past if before else (1 - alpha) * pull)
                 lam = np.maximum(new.sum(0), 1e-300)
+                moved = np.abs(new / lam - x).max()
                 x, lam = new / lam, lam / lam.sum()
+                if moved < tolerance:
+                    break
             soft = x * lam
             before = dict(zip(nodes.tolist(), soft, strict=True))
             out += [(t, int(c), int(v), "core") for v, c in zip(nodes, soft.argmax(1), strict=True)]
@@ -86,18 +87,20 @@ def agglomerative_modularity(smooth: DataFrame) -> DataFrame:
 
 
 def divisive_modularity(smooth: DataFrame, mu: int = 2) -> DataFrame:
-    """(t, eps, q, n_clusters, steps): the best level when the threshold rises through every distinct value, one at a time."""
+    """(t, eps, q, n_clusters, steps): the best level when the threshold rises through every distinct value; steps are those that split something."""
     from commflow.operators.epsilon import LevelGraph
 
     def one(frame: pd.DataFrame) -> pd.DataFrame:
         graph = LevelGraph(frame["src"].to_numpy(), frame["dst"].to_numpy(), frame["sigma_s"].to_numpy(), mu)
-        best = (-9.0, 0.0, 0)
-        levels = np.unique(frame["sigma_s"])
-        for eps in levels:
-            q, n = graph.quality(graph.labels(float(eps)))
+        best, steps, before = (-9.0, 0.0, 0), 0, None
+        for eps in np.unique(frame["sigma_s"]):
+            label = graph.labels(float(eps))
+            steps += before is not None and not np.array_equal(label, before)
+            before = label
+            q, n = graph.quality(label)
             if q > best[0]:
                 best = (q, float(eps), n)
-        return pd.DataFrame([(int(frame["t"].iloc[0]), best[1], best[0], best[2], len(levels))], columns=["t", "eps", "q", "n_clusters", "steps"])
+        return pd.DataFrame([(int(frame["t"].iloc[0]), best[1], best[0], best[2], steps)], columns=["t", "eps", "q", "n_clusters", "steps"])
 
     return smooth.select("t", "src", "dst", "sigma_s").groupBy("t").applyInPandas(one, "t int, eps double, q double, n_clusters int, steps int")
 
@@ -152,5 +155,29 @@ def kmeans_clusters(edges: DataFrame, k: int, dimensions: int = 32, seed: int =
     vectors = adjacency(edges).groupBy("t", "node").agg(F.collect_list(slot).alias("s"))
     counts = F.transform(F.sequence(F.lit(0), F.lit(dimensions - 1)), lambda i: F.size(F.filter("s", lambda x: x == i)).cast("double"))
     rows = vectors.select("t", "node", array_to_vector(counts).alias("features"))
-    model = KMeans(k=k, seed=seed).fit(rows)
-    return model.transform(rows).select("t", F.col("prediction").cast("long").alias("cluster_id"), "node", F.lit("core").alias("role"))
+    rows = rows.checkpoint()
+    out = None
+    for t in sorted(r["t"] for r in rows.select("t").distinct().collect()):  # one model a snapshot
+        part = rows.where(F.col("t") == t)
+        found = KMeans(k=k, seed=seed).fit(part).transform(part).select("t", F.col("prediction").cast("long").alias("cluster_id"), "node", F.lit("core").alias("role"))
+        out = found if out is None else out.unionByName(found)
+    return out
+
+
+def label_propagation(smooth: DataFrame, rounds: int = 20) -> DataFrame:
+    """Clusters of each snapshot by propagation: every node takes the label with most similarity around it, ties to the smallest.
+
+    All nodes move at once, each keeping half of its own weight for its label, which ends swings between two sides.
+    """
+    ends = smooth.select("t", F.col("src").alias("node"), F.col("dst").alias("nbr"), "sigma_s").unionByName(smooth.select("t", F.col("dst").alias("node"), F.col("src").alias("nbr"), "sigma_s")).checkpoint()
+    own = ends.groupBy("t", "node").agg((F.sum("sigma_s") / 2).alias("sigma_s")).checkpoint()
+    now = own.select("t", "node", F.col("node").alias("label")).checkpoint()
+    for _ in range(rounds):
+        votes = ends.join(now.withColumnRenamed("node", "nbr"), ["t", "nbr"]).select("t", "node", "label", "sigma_s").unionByName(own.join(now, ["t", "node"]).select("t", "node", "label", "sigma_s"))
+        best = votes.groupBy("t", "node", "label").agg(F.round(F.sum("sigma_s"), 9).alias("w")).groupBy("t", "node").agg(F.max_by("label", F.struct("w", -F.col("label"))).alias("next"))
+        step = now.join(best, ["t", "node"]).checkpoint()
+        now = step.select("t", "node", F.col("next").alias("label"))
+        if step.where("label <> next").isEmpty():
+            break
+    smallest = now.groupBy("t", "label").agg(F.min("node").alias("cluster_id"))
+    return now.join(smallest, ["t", "label"]).select("t", "cluster_id", "node", F.lit("core").alias("role"))

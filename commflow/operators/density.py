@@ -54,6 +54,18 @@ def density_clusters(smooth: DataFrame, eps: float | DataFrame, mu: int = 2, ove
     return named.withColumn("role", F.lit("core")).unionByName(border.withColumn("role", F.lit("border")))
 
 
+def reachable_from(smooth: DataFrame, eps: float | DataFrame, mu: int, start: DataFrame) -> DataFrame:
+    """(t, start, node): what density reaches from given nodes (t, start), themselves included; only cores lead on."""
+    steps = direct_reach(smooth, eps, mu).select("t", F.col("core").alias("node"), F.col("node").alias("next")).checkpoint()
+    seen = start.select("t", "start", F.col("start").alias("node")).checkpoint()
+    front = seen
+    while True:
+        new = front.join(steps, ["t", "node"]).select("t", "start", F.col("next").alias("node")).distinct().join(seen, ["t", "start", "node"], "left_anti").checkpoint()
+        if new.isEmpty():
+            return seen
+        seen, front = seen.unionByName(new).checkpoint(), new
+
+
 def noise_nodes(nodes: DataFrame, clusters: DataFrame) -> DataFrame:
     """(t, node) in no cluster."""
     return nodes.select("t", "node").join(clusters.select("t", "node"), ["t", "node"], "left_anti")

@@ -29,16 +29,20 @@ def common_nodes(nodes: DataFrame) -> DataFrame:
     return n.join(_later(n), ["t", "node"])
 
 
-def links(edges: DataFrame, nodes: DataFrame, rule: str = "edge", budget: int = LINK_BUDGET) -> DataFrame:
+def links(edges: DataFrame, nodes: DataFrame, rule: str = "edge", budget: int = LINK_BUDGET, score: str = "one") -> DataFrame:
     """(t, v, w, score): v of t-1 and w of t. The rule is identity, edge or neighbour.
 
-    score is 1 for identity, and else how many common edges or nodes tie the pair.
+    The neighbour rule's score is the number of common neighbours. With score
+    'count' the edge rule adds to a node's link with itself its common edges.
     """
     same = common_nodes(nodes).select("t", F.col("node").alias("v"), F.col("node").alias("w"), F.lit(1).cast("long").alias("score"))
     if rule == "identity":
         return same
     if rule == "edge":
         tied = both_ways(common_edges(edges)).select("t", F.col("node").alias("v"), F.col("nbr").alias("w"), F.lit(1).cast("long").alias("score"))
+        if score == "count":
+            own = tied.groupBy("t", "v").agg(F.count("*").alias("more"))
+            same = same.join(own, ["t", "v"], "left").select("t", "v", "w", (F.col("score") + F.coalesce("more", F.lit(0))).alias("score"))
         return same.unionByName(tied)
     adj = adjacency(edges)
     before = _later(adj.select("t", F.col("node").alias("v"), F.col("nbr").alias("x")))

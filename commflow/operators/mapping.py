@@ -8,7 +8,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from commflow.operators.components import ensure_checkpoint_folder
+from commflow.operators.components import components, ensure_checkpoint_folder
 
 
 def unit_mi(cells: DataFrame, margins: DataFrame, total: DataFrame) -> DataFrame:
@@ -74,6 +74,37 @@ def greedy_map(units: DataFrame, zero_gain: str = "map") -> DataFrame:
     return rows.where("stopped = 0").drop("stopped")
 
 
+def greedy_skip(units: DataFrame, zero_gain: str = "map") -> DataFrame:
+    """``greedy_map`` that leaves out a losing cell and goes on, where that one stops for the whole step.
+
+    What is skipped changes what comes later, so cells are taken one by one; but
+    groups of clusters that no cell ties do not matter to each other, and each
+    such group is a task.
+    """
+    cells = units.select("t", "c_prev", "c_cur", "unit_mi")
+    tie = cells.select("t", (2 * F.col("c_prev")).alias("u"), (2 * F.col("c_cur") + 1).alias("v"))
+    group = components(tie, keys=("t",), a="u", b="v").select("t", (F.col("node") / 2).cast("long").alias("c_prev"), F.col("component").alias("g"), "node").where("node % 2 = 0").drop("node")
+
+    def one(frame: pd.DataFrame) -> pd.DataFrame:
+        order = frame.sort_values(["unit_mi", "c_prev", "c_cur"], ascending=[False, True, True])
+        rows = [(int(a), int(b), float(x)) for a, b, x in zip(order["c_prev"], order["c_cur"], order["unit_mi"], strict=True)]
+        alive, taken, out = {(a, b): x for a, b, x in rows}, (set(), set()), []
+        for a, b, x in rows:
+            if a in taken[0] or b in taken[1]:
+                continue
+            lost = [(p, q) for p, q in alive if (p == a) != (q == b)]
+            gain = -sum(alive[c] for c in lost)
+            if gain < -1e-12 if zero_gain == "map" else gain <= 1e-12:
+                continue
+            for c in lost:
+                del alive[c]
+            taken[0].add(a), taken[1].add(b)
+            out.append((int(frame["t"].iloc[0]), a, b, x, gain))
+        return pd.DataFrame(out, columns=["t", "c_prev", "c_cur", "unit_mi", "mi_gain"])
+
+    return cells.join(group, ["t", "c_prev"]).groupBy("t", "g").applyInPandas(one, "t int, c_prev long, c_cur long, unit_mi double, mi_gain double")
+
+
 def optimal_map(units: DataFrame, most: int = 8) -> DataFrame:
     """(t, mi): the largest mutual information any set of mappings reaches; for at most 8 clusters a side."""
 

@@ -64,7 +64,7 @@ def smooth_similarity(sim: DataFrame, nodes: DataFrame, alpha: float, eps: float
     else:
         fold = lambda base, values: F.aggregate(values, base, lambda a, x: l1_smooth(x, a, alpha))
     values = F.col("so_far")
-    const = F.when(F.col("origin") == "first", fold(values[0], F.slice(values, 2, 100_000))).otherwise(fold(F.lit(0.0), values))
+    const = F.when(F.col("origin") == "first", fold(values[0], F.slice(values, F.lit(2), F.size(values)))).otherwise(fold(F.lit(0.0), values))
     coef = F.when(F.col("origin") == "attached", F.pow(F.lit(1.0 - alpha), F.size(values))).otherwise(F.lit(0.0))
     if smoother != "blend":  # the starting value stays, halves, or goes at once
         coef = coef if alpha == 0.5 else F.when(F.col("origin") == "attached", F.lit(1.0 if alpha < 0.5 else 0.0)).otherwise(F.lit(0.0))
@@ -80,11 +80,14 @@ def smooth_similarity(sim: DataFrame, nodes: DataFrame, alpha: float, eps: float
 
 
 def carried_pairs(sim: DataFrame, nodes: DataFrame) -> DataFrame:
-    """``sim`` with, besides, each pair of the snapshot before whose two nodes are still there: raw similarity 0."""
+    """``sim`` with, besides, each pair that was an edge before, for as long as both its nodes stay without a break: raw similarity 0."""
     have = sim.select("t", "src", "dst", "sigma_raw")
-    later = sim.select((F.col("t") + 1).alias("t"), "src", "dst")
-    at = lambda e: nodes.select("t", F.col("node").alias(e))
-    gone = later.join(at("src"), ["t", "src"], "left_semi").join(at("dst"), ["t", "dst"], "left_semi").join(have, ["t", "src", "dst"], "left_anti")
+    along = Window.partitionBy("node").orderBy("t")
+    stays = nodes.select("t", "node").distinct().withColumn("island", F.col("t") - F.row_number().over(along))
+    stays = stays.withColumn("until", F.max("t").over(Window.partitionBy("node", "island")))
+    at = lambda e: stays.select("t", F.col("node").alias(e), F.col("until").alias(f"until_{e}"))
+    rows = have.join(at("src"), ["t", "src"]).join(at("dst"), ["t", "dst"]).withColumn("until", F.least("until_src", "until_dst")).where("until > t")
+    gone = rows.select("src", "dst", F.explode(F.sequence(F.col("t") + 1, F.col("until"))).alias("t")).withColumn("t", F.col("t").cast("int")).distinct().join(have, ["t", "src", "dst"], "left_anti")
     return have.unionByName(gone.select("t", "src", "dst", F.lit(0.0).alias("sigma_raw")))
 
 

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from commflow.operators import lifecycle, links, mapping
 from commflow.operators.components import ensure_checkpoint_folder
 from commflow.operators.density import density_clusters
-from commflow.operators.epsilon import TRACE, best_eps, search_eps
+from commflow.operators.epsilon import ONE_TASK_EDGES, TRACE, best_eps, search_eps, walk_eps
 from commflow.operators.similarity import structural_similarity, weighted_similarity
 from commflow.operators.smoothing import carried_pairs, smooth_similarity
 from commflow.sources.networks import nodes_of
@@ -53,7 +53,8 @@ def smoothed(edges: DataFrame, nodes: DataFrame, p: EvolveParams) -> tuple[DataF
 
     With a searched threshold only that one number per snapshot is sequential:
     all similarities are computed first, and each snapshot adds its row to the
-    table of thresholds that later snapshots' attached pairs start from.
+    table of thresholds that later snapshots' attached pairs start from. A small
+    network is walked in one task, a larger one snapshot by snapshot.
     """
     sim = weighted_similarity(edges) if p.measure == "weighted" else structural_similarity(edges, p.measure)
     if p.pair_domain == "carry":
@@ -68,6 +69,11 @@ def smoothed(edges: DataFrame, nodes: DataFrame, p: EvolveParams) -> tuple[DataF
         return smooth, best_eps(trace).select("t", "eps"), trace
     folded = smooth_similarity(sim, nodes, p.alpha, spark.createDataFrame([], "t int, eps double"), p.gap, p.prior, p.smoother)
     folded = folded.withColumn("t_base", F.col("t") - F.when(F.col("coef") > 0, F.round(F.log(F.col("coef")) / F.log(F.lit(1 - p.alpha)) - 1) if 0 < p.alpha < 1 else F.lit(0)).otherwise(0)).checkpoint()
+    if folded.count() <= ONE_TASK_EDGES:
+        rows = folded.select(F.lit(0).alias("net"), F.lit(float(p.alpha)).alias("alpha"), "t", "src", "dst", "sigma_raw", "const", "coef", F.col("t_base").cast("int").alias("t_base"))
+        trace = walk_eps(rows, ["net"], p.mu, p.step, p.gap, p.patience).drop("net").checkpoint()
+        eps = best_eps(trace).select("t", "eps")
+        return smooth_similarity(sim, nodes, p.alpha, eps, p.gap, p.prior, p.smoother).checkpoint(), eps, trace
     known: list[tuple[int, float]] = []
     traces: list[tuple] = []
     for t in sorted(r["t"] for r in folded.select("t").distinct().collect()):  # one row a snapshot
@@ -84,13 +90,17 @@ def smoothed(edges: DataFrame, nodes: DataFrame, p: EvolveParams) -> tuple[DataF
     return smooth, eps, spark.createDataFrame(traces, TRACE)
 
 
-def evolve(edges: DataFrame, params: EvolveParams = EvolveParams(), nodes: DataFrame | None = None) -> EvolveResult:
-    """Clusters of every snapshot, their mapping from step to step, stages and communities."""
+def evolve(edges: DataFrame, params: EvolveParams = EvolveParams(), nodes: DataFrame | None = None, clusterer=None) -> EvolveResult:
+    """Clusters of every snapshot, their mapping from step to step, stages and communities.
+
+    ``clusterer`` is another way from the smoothed similarities to clusters
+    (t, cluster_id, node, role); smoothing and mapping stay as they are.
+    """
     ensure_checkpoint_folder(edges.sparkSession)
     edges = edges.select("t", "src", "dst", "weight").checkpoint()
     nodes = nodes if nodes is not None else nodes_of(edges)
     smooth, eps, trace = smoothed(edges, nodes, params)
-    clusters = density_clusters(smooth, eps if eps is not None else params.eps, params.mu).checkpoint()
+    clusters = (clusterer(smooth) if clusterer else density_clusters(smooth, eps if eps is not None else params.eps, params.mu)).checkpoint()
     return connected(edges, nodes, clusters, params, smooth, eps, trace)
 
 

@@ -168,19 +168,45 @@ def league_steps(spark, d):
     return rows[0].unionByName(rows[1]).unionByName(rows[2]).withColumn("q", F.round("q", 6))
 
 
-@query()
-def lifetimes_by_alpha(spark, d):
-    """Number and mean length of communities as the weight of the present grows."""
-    ensure_checkpoint_folder(spark)
-    edges = N.user_coactivity(spark, d).checkpoint()
-    out = None
-    for alpha in (0.1, 0.5, 0.9):
-        stats = lifecycle.lifetime_stats(evolve(edges, EvolveParams(alpha=alpha, eps=0.4)).communities)
+def _lifetimes(edges, alphas=tuple(round(0.1 * k, 1) for k in range(1, 10))):
+    """Communities over a grid of weights, all searched together, each weight a network of its own in one task."""
+    from commflow.operators.density import density_clusters
+
+    p = EvolveParams()
+    edges = edges.select("t", "src", "dst", "weight").checkpoint()
+    nodes = N.nodes_of(edges).checkpoint()
+    sim = similarity.structural_similarity(edges).select("t", "src", "dst", "sigma_raw").checkpoint()
+    none = edges.sparkSession.createDataFrame([], "t int, eps double")
+    out = folded = None
+    for alpha in alphas:
+        base = F.round(F.log(F.col("coef")) / F.log(F.lit(1 - alpha)) - 1)
+        rows = smoothing.smooth_similarity(sim, nodes, alpha, none).withColumn("t_base", (F.col("t") - F.when(F.col("coef") > 0, base).otherwise(0)).cast("int"))
+        rows = rows.select(F.lit(alpha).alias("alpha"), "t", "src", "dst", "sigma_raw", "const", "coef", "t_base")
+        folded = rows if folded is None else folded.unionByName(rows)
+    trace = epsilon.walk_eps(folded, ["alpha"], p.mu, p.step, p.gap).checkpoint()
+    for alpha in alphas:
+        eps = epsilon.best_eps(trace.where(F.col("alpha") == alpha)).select("t", "eps").checkpoint()
+        clusters = density_clusters(smoothing.smooth_similarity(sim, nodes, alpha, eps), eps, p.mu).checkpoint()
+        stats = lifecycle.lifetime_stats(connected(edges, nodes, clusters, p).communities)
         rows = stats.select(F.lit(alpha).alias("alpha"), "n_communities", F.round("mean_length", 6).alias("mean_length"))
         out = rows if out is None else out.unionByName(rows)
     return out
 
 
+@query()
+def lifetimes_by_alpha(spark, d):
+    """Number and mean length of communities as the weight of the present grows, thresholds searched: users."""
+    ensure_checkpoint_folder(spark)
+    return _lifetimes(N.user_coactivity(spark, d))
+
+
+@query()
+def lifetimes_by_alpha_parts(spark, d):
+    """The same on parts bought together."""
+    ensure_checkpoint_folder(spark)
+    return _lifetimes(N.part_copurchase(spark, d))
+
+
 @query()
 def soft_factor_users(spark, d):
     """The fixed-count baseline on the user network."""

@@ -106,8 +106,9 @@ def doc_nearcopy_edges(spark, d):
 
 
 ORACLES["doc_nearcopy_edges"] = """WITH l AS (SELECT DISTINCT doc_id, line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) > 30),
-s AS (SELECT line FROM l GROUP BY line HAVING count(*) BETWEEN 2 AND 50)
-SELECT 0 AS t, a.doc_id AS src, b.doc_id AS dst, count(*)::DOUBLE AS weight FROM l a JOIN s USING (line) JOIN l b ON a.line = b.line AND a.doc_id < b.doc_id GROUP BY ALL"""
+s AS (SELECT line, count(*) AS n, min(doc_id) AS first FROM l GROUP BY line HAVING count(*) > 1),
+p AS (SELECT a.doc_id AS src, b.doc_id AS dst FROM l a JOIN s USING (line) JOIN l b ON a.line = b.line AND a.doc_id < b.doc_id WHERE n <= 50 OR a.doc_id = first)
+SELECT 0 AS t, src, dst, count(*)::DOUBLE AS weight FROM p GROUP BY ALL"""
 
 
 @query()
@@ -389,7 +390,7 @@ def eps_hillclimb(spark, d):
 @query()
 def eps_trace(spark, d):
     """Every level the climb looks at."""
-    return epsilon.search_eps(Base(spark, d, alpha=1.0).smooth().checkpoint())
+    return epsilon.search_eps(Base(spark, d, alpha=1.0).smooth().checkpoint()).withColumns({"eps": r6("eps"), "q": r6("q")})
 
 
 for _rule, _oracle in {

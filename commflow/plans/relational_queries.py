@@ -9,6 +9,7 @@ from commflow.operators import links as L
 from commflow.plans import sql
 from commflow.plans.method_queries import Base
 from commflow.sources import networks as N
+from commflow.sources import storage
 from commflow.sources.tables import read
 
 QUERIES: dict = {}
@@ -182,12 +183,7 @@ def rank_cells(spark, d):
 @query("SELECT t, src, dst, weight FROM edges", "edges")
 def edges_csv_roundtrip(spark, d):
     """The edge list through a CSV folder and back."""
-    from commflow.operators.components import ensure_checkpoint_folder
-
-    ensure_checkpoint_folder(spark)
-    path = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/edges-csv"
-    N.user_coactivity(spark, d).write.mode("overwrite").csv(path, header=True)
-    return spark.read.schema("t int, src long, dst long, weight double").csv(path, header=True)
+    return storage.roundtrip(N.user_coactivity(spark, d), "csv")
 
 
 @query("SELECT t, src AS node, dst AS nbr FROM edges UNION ALL SELECT t, dst, src FROM edges", "edges")

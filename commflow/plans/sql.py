@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-CELLS = """ev AS (SELECT user_id, event_type, epoch_us(ts) // 1000000 AS s FROM events),
-wid AS (SELECT 90000 // count(DISTINCT user_id) AS width FROM ev),
-cells AS (SELECT DISTINCT ((s - 1704067200) // 259200)::INT AS t, s // width AS bucket, event_type, user_id AS node FROM ev, wid)"""
+CELLS = """ev AS (SELECT user_id, event_type, epoch_us(ts) // 1000000 AS s, epoch_us(ts) AS us FROM events),
+wid AS (SELECT greatest(1, 90000000000 // count(DISTINCT user_id)) AS width FROM ev),
+cells AS (SELECT DISTINCT ((s - 1704067200) // 259200)::INT AS t, us // width AS bucket, event_type, user_id AS node FROM ev, wid)"""
 EDGES = CELLS + """,
 edges AS (SELECT a.t, a.node AS src, b.node AS dst, count(*)::DOUBLE AS weight FROM cells a JOIN cells b ON a.t = b.t AND a.bucket = b.bucket AND a.event_type = b.event_type AND a.node < b.node GROUP BY ALL),
 nodes AS (SELECT DISTINCT t, unnest([src, dst]) AS node FROM edges)"""

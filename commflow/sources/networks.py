@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+import numpy as np
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from commflow.sources.tables import read
@@ -25,11 +27,11 @@ def pairs_within(members: DataFrame, cell: list[str]) -> DataFrame:
 
 def user_cells(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(t, bucket, event_type, node): who did what when, in buckets that shrink as users grow."""
-    events = read(spark, sf_dir, "events").select("user_id", "event_type", seconds().alias("s"))
-    width = events.agg((F.lit(90000) / F.count_distinct("user_id")).cast("long").alias("width"))
+    events = read(spark, sf_dir, "events").select("user_id", "event_type", seconds().alias("s"), F.unix_micros("ts").alias("us"))
+    width = events.agg(F.greatest(F.lit(1).cast("long"), (F.lit(90_000_000_000) / F.count_distinct("user_id")).cast("long")).alias("width"))  # microseconds
     rows = events.crossJoin(F.broadcast(width))  # one row
     t = F.floor((F.col("s") - ORIGIN) / SNAPSHOT).cast("int")
-    return rows.select(t.alias("t"), F.floor(F.col("s") / F.col("width")).cast("long").alias("bucket"), "event_type", F.col("user_id").alias("node")).distinct()
+    return rows.select(t.alias("t"), F.expr("us div width").alias("bucket"), "event_type", F.col("user_id").alias("node")).distinct()
 
 
 def user_coactivity(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -63,22 +65,41 @@ def customer_copart(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def doc_nearcopy(spark: SparkSession, sf_dir: str, least: int = 1, most_docs: int = 50, length: int = 30) -> DataFrame:
-    """Documents that share long lines; lines in very many documents tie nothing."""
+    """Documents that share long lines. A line of more than ``most_docs`` documents ties each of them to the first alone, so edges grow with documents."""
     lines = read(spark, sf_dir, "documents").select(F.lit(0).alias("t"), F.col("doc_id").alias("node"), F.explode(F.split("text", "\n")).alias("line"))
     lines = lines.where(F.length("line") > length).select("t", "node", F.md5("line").alias("line")).distinct()
-    some = lines.groupBy("line").count().where(F.col("count").between(2, most_docs)).select("line")
-    return pairs_within(lines.join(some, "line", "left_semi"), ["t", "line"]).where(F.col("weight") >= least)
+    some = lines.groupBy("line").agg(F.count("*").alias("n"), F.min("node").alias("first")).where("n > 1")
+    few = pairs_within(lines.join(some.where(F.col("n") <= most_docs), "line", "left_semi"), ["t", "line"])
+    star = lines.join(some.where(F.col("n") > most_docs), "line").where("node <> first").groupBy("t", F.col("first").alias("src"), F.col("node").alias("dst")).agg(F.count("*").cast("double").alias("weight"))
+    return few.unionByName(star).groupBy("t", "src", "dst").agg(F.sum("weight").alias("weight")).where(F.col("weight") >= least)
 
 
-def vector_knn(spark: SparkSession, sf_dir: str, k: int = 8) -> DataFrame:
-    """Each vector and its k nearest by cosine, over blocks of vectors."""
-    v = read(spark, sf_dir, "embeddings").select("vec_id", F.expr("transform(embedding, x -> CAST(x AS DOUBLE))").alias("v"))
-    v = v.withColumn("n", F.expr("sqrt(aggregate(v, 0D, (a, x) -> a + x * x))"))
-    a, b = v.select(F.col("vec_id").alias("a"), F.col("v").alias("va"), F.col("n").alias("na")), v.select(F.col("vec_id").alias("b"), F.col("v").alias("vb"), F.col("n").alias("nb"))
-    cosine = F.expr("round(aggregate(zip_with(va, vb, (x, y) -> x * y), 0D, (s, x) -> s + x) / (na * nb), 6)")
-    scored = a.join(b, F.col("a") != F.col("b")).select("a", "b", cosine.alias("cosine"))
-    from pyspark.sql import Window
+def vector_knn(spark: SparkSession, sf_dir: str, k: int = 8, block_rows: int = 2048) -> DataFrame:
+    """Each vector and its k nearest by cosine, exactly: every block of vectors against every other, k kept of each.
 
+    A task holds two blocks; what is shuffled on is k rows for each vector and
+    block, not each pair. Ties go to the smaller id.
+    """
+    v = read(spark, sf_dir, "embeddings").select("vec_id", F.expr("transform(embedding, x -> CAST(x AS DOUBLE))").alias("v"))
+    blocks = max(1, -(-v.count() // block_rows))
+    v = v.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)))
+    left = v.select("vec_id", "v", F.col("block").alias("p"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))).alias("q"))
+    right = v.select("vec_id", "v", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))).alias("p"), F.col("block").alias("q"))
+
+    def nearest(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
+        if not len(a) or not len(b):
+            return pd.DataFrame({"a": [], "b": [], "cosine": []})
+        unit = [np.stack(f["v"].to_numpy()) for f in (a, b)]
+        size = [np.sqrt((x * x).sum(1)) for x in unit]
+        score = np.round(unit[0] @ unit[1].T / (size[0][:, None] * size[1]), 6)
+        ids = a["vec_id"].to_numpy(), b["vec_id"].to_numpy()
+        score[ids[0][:, None] == ids[1]] = -9
+        best = np.lexsort((np.broadcast_to(ids[1], score.shape), -score))[:, :k]
+        rows = np.repeat(np.arange(len(a)), best.shape[1])
+        out = pd.DataFrame({"a": ids[0][rows], "b": ids[1][best.ravel()], "cosine": score[rows, best.ravel()]})
+        return out[out.cosine > -9]
+
+    scored = left.groupBy("p", "q").cogroup(right.groupBy("p", "q")).applyInPandas(nearest, "a long, b long, cosine double")
     best = scored.withColumn("r", F.row_number().over(Window.partitionBy("a").orderBy(F.desc("cosine"), "b"))).where(F.col("r") <= k)
     return best.select(F.lit(0).alias("t"), F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst"), F.col("cosine").alias("weight")).distinct()
 
@@ -90,7 +111,5 @@ def nodes_of(edges: DataFrame) -> DataFrame:
 
 def conversation_flow(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(role, next_role, n): what follows what in conversations."""
-    from pyspark.sql import Window
-
     turns = read(spark, sf_dir, "conversations").withColumn("next_role", F.lead("role").over(Window.partitionBy("conv_id").orderBy("turn")))
     return turns.where("next_role IS NOT NULL").groupBy("role", "next_role").agg(F.count("*").alias("n"))

@@ -69,6 +69,19 @@ def variable_edges(truth: DataFrame, z: float, seed: int = 1) -> DataFrame:
     return pairs.where(coin(F.lit(seed), F.col("t"), F.col("src"), F.col("dst")) < p).select("t", "src", "dst", F.lit(1.0).alias("weight"))
 
 
+def variable_edges_in(truth: DataFrame, z: float, seed: int = 1) -> DataFrame:
+    """``variable_edges`` of a scaled network: outside neighbours come from the same copy, so pairs grow with copies, not with their square."""
+    part = truth.withColumn("copy", F.floor(F.col("community") / 100))
+    from pyspark.sql import Window
+
+    sized = part.withColumn("size", F.count("*").over(Window.partitionBy("t", "community"))).withColumn("n", F.count("*").over(Window.partitionBy("t", "copy")))
+    a = sized.select("t", "copy", F.col("node").alias("src"), F.col("community").alias("c1"), F.col("size").alias("s1"), "n")
+    b = sized.select("t", "copy", F.col("node").alias("dst"), F.col("community").alias("c2"))
+    p = F.when(F.col("c1") == F.col("c2"), (F.col("s1") / 2 - z) / (F.col("s1") - 1)).otherwise(F.lit(z) / (F.col("n") - F.col("s1")))
+    pairs = a.join(b, ["t", "copy"]).where("src < dst")
+    return pairs.where(coin(F.lit(seed), F.col("t"), F.col("src"), F.col("dst")) < p).select("t", "src", "dst", F.lit(1.0).alias("weight"))
+
+
 def league_truth(spark: SparkSession, sf_dir: str) -> DataFrame:
     """179 teams in eleven conferences."""
     return read(spark, sf_dir, "part").where("p_partkey < 179").select(F.lit(0).alias("t"), F.col("p_partkey").alias("node"), (F.col("p_partkey") % 11).cast("long").alias("community"))

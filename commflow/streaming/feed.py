@@ -6,8 +6,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from commflow.operators.density import density_clusters
 from commflow.operators.similarity import structural_similarity
 from commflow.operators.smoothing import GAP
+from commflow.plans.engine import connected
+from commflow.sources.networks import nodes_of
 
 EVENTS = T.StructType(
     [
@@ -48,21 +51,45 @@ class SnapshotKeeper:
     """Adds snapshots one by one: each new one is smoothed against the stored values of the last.
 
     State is a Parquet folder for every snapshot; a batch that comes again
-    finds its folder and is skipped.
+    finds its folder and is skipped. ``follow`` goes on to clusters, their
+    mapping to the snapshot before, and stages. The threshold is fixed; searching
+    it for each snapshot is what ``evolve`` does.
     """
 
-    def __init__(self, folder: str, alpha: float = 0.8, eps: float = 0.4):
-        self.folder, self.alpha, self.eps = folder, alpha, eps
+    def __init__(self, folder: str, alpha: float = 0.8, eps: float = 0.4, mu: int = 2):
+        self.folder, self.alpha, self.eps, self.mu = folder, alpha, eps, mu
 
     def path(self, t: int) -> str:
         """Where snapshot t is stored."""
         return f"{self.folder}/smooth/snapshot={t}"
 
     def _has(self, spark: SparkSession, t: int) -> bool:
+        return self._stored(spark, self.path(t))
+
+    def _stored(self, spark: SparkSession, folder: str) -> bool:
         jvm = spark._jvm
-        path = jvm.org.apache.hadoop.fs.Path(f"{self.path(t)}/_SUCCESS")
+        path = jvm.org.apache.hadoop.fs.Path(f"{folder}/_SUCCESS")
         return path.getFileSystem(spark._jsc.hadoopConfiguration()).exists(path)
 
+    def follow(self, edges: DataFrame, t: int) -> DataFrame:
+        """(t, c_prev, c_cur, stage) of the step to snapshot t; adds the snapshot, its clusters and stages where they are not stored."""
+        spark = edges.sparkSession
+        smooth, done = self.add(edges, t), f"{self.folder}/stages/snapshot={t}"
+        if self._stored(spark, done):
+            return spark.read.parquet(done)
+        density_clusters(smooth, self.eps, self.mu).write.mode("overwrite").parquet(f"{self.folder}/clusters/snapshot={t}")
+        if self._has(spark, t - 1):
+            both = [spark.read.parquet(f"{self.folder}/clusters/snapshot={k}") for k in (t - 1, t)]
+            clusters = both[0].unionByName(both[1])
+            links = [spark.read.parquet(self.path(k)).select(F.lit(k).alias("t"), "src", "dst", F.lit(1.0).alias("weight")) for k in (t - 1, t)]
+            edges = links[0].unionByName(links[1])
+            result = connected(edges, nodes_of(edges), clusters).stages
+        else:
+            none = F.lit(None).cast("long")
+            result = spark.read.parquet(f"{self.folder}/clusters/snapshot={t}").select("t", none.alias("c_prev"), F.col("cluster_id").alias("c_cur"), F.lit("forming").alias("stage")).distinct()
+        result.write.mode("overwrite").parquet(done)
+        return spark.read.parquet(done)
+
     def add(self, edges: DataFrame, t: int) -> DataFrame:
         """Smooth and store snapshot t of edges(src, dst)."""
         spark = edges.sparkSession
@@ -90,6 +117,6 @@ def evolve_stream(cells: DataFrame, keeper: SnapshotKeeper, checkpoint: str):
     def close(batch: DataFrame, _: int) -> None:
         for t in sorted(r["t"] for r in batch.select("t").distinct().collect()):  # snapshots of one batch
             members = batch.where(F.col("t") == t).distinct()
-            keeper.add(pairs_within(members, ["t", "bucket", "event_type"]), t)
+            keeper.follow(pairs_within(members, ["t", "bucket", "event_type"]), t)
 
     return cells.writeStream.foreachBatch(close).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
