@@ -11,7 +11,7 @@ from commflow.operators.components import ensure_checkpoint_folder
 from commflow.plans import experiment_queries as X
 from commflow.plans import method_queries as M
 from commflow.plans import sql
-from commflow.plans.engine import EvolveParams, evolve
+from commflow.plans.engine import EvolveParams, evolve, smoothed
 from commflow.sources import networks as N
 from commflow.sources import planted as P
 from commflow.sources import storage
@@ -238,7 +238,7 @@ def scaling_planted(spark, d):
         truth = P.variable_truth(spark, d, scale)
         edges = P.variable_edges_in(truth, 3).checkpoint()
         size = edges.groupBy("t").agg(F.count("*").alias("n_edges")).join(N.nodes_of(edges).groupBy("t").agg(F.count("*").alias("n_nodes")), "t").join(wedge_count(edges), "t")
-        trace = evolve(edges, EvolveParams(), truth.select("t", "node")).trace.groupBy("t").agg(F.count("*").alias("levels"))
+        trace = smoothed(edges, truth.select("t", "node"), EvolveParams())[2].groupBy("t").agg(F.count("*").alias("levels"))
         rows = size.join(trace, "t").agg(F.sum("n_nodes").alias("n_nodes"), F.sum("n_edges").alias("n_edges"), F.sum("wedges").alias("wedges"), F.sum("levels").alias("levels"), F.sum(F.col("n_edges") * F.col("levels")).alias("edge_visits"))
         rows = rows.select(F.lit(scale).alias("scale"), "*", (600 * 4 * scale * F.col("n_edges")).alias("edge_visits_soft_factor"))
         out = rows if out is None else out.unionByName(rows)

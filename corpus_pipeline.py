@@ -56,7 +56,7 @@ STAGES = [
     ("token-ID / binary output", token_output),
 ]
 
-#: The permutations and the tokenizer have no SQL; tests/llm holds every stage's rows against plain Python.
+#: The permutations and the tokenizer have no SQL; tests/llm tests the operators behind the stages, and which rows the stages keep.
 ORACLE_SQL = None
 
 
