@@ -440,3 +440,29 @@ def test_pipeline_stages(spark, tmp_path):
         out.append({r["doc_id"] for r in docs.select("doc_id").collect()})
     assert all(b <= a for a, b in zip(out, out[1:], strict=False)) and len(out) == 5 and out[-1]
     assert re.match("doc_id,start", ",".join(docs.columns))
+
+
+def test_pipeline_rows(spark):
+    """Near duplicates and the mix against plain Python, row by row."""
+    import corpus_pipeline as C
+
+    rng = random.Random(31)
+    rows = []
+    for k in range(0, 60, 3):
+        w = prose(rng.randint(30, 200), rng).split()
+        near = [*w[:10], "zz", *w[11:]]
+        rows += [(k, " ".join(w)), (k + 1, " ".join(near)), (k + 2, prose(rng.randint(20, 90), rng))]
+    rows.append((2, "a " + rows[2][1]))  # one id, two texts
+    docs = spark.createDataFrame([(k, x, "en", f"s{k % 3}", len(x)) for k, x in rows], DOC)
+    kept = C.near_duplicates(spark, docs, "").collect()
+    first = {k for k, (_, c) in brute_classes(dict(rows[:-1])).items() if k == c}
+    assert {r["doc_id"]: r["text"] for r in kept} == {k: min(x for j, x in rows if j == k) for k in first} and len(kept) == len(first)
+    once = spark.createDataFrame([tuple(r) for r in kept], DOC)
+    _, mix = mixture.pieces(once)
+    runs = {}
+    for r in mix.collect():
+        runs.setdefault((r["doc_id"], r["pass_no"]), []).append((r["from_word"], r["words"]))
+    words = {r["doc_id"]: r["text"].split() for r in kept}
+    want = sorted((k, " ".join(w for a, n in sorted(x) for w in words[k][a : a + n])) for (k, _), x in runs.items())
+    got = C.source_mixture(spark, once, "").collect()
+    assert sorted((r["doc_id"], " ".join(r["text"].split())) for r in got) == want and all(r["n_chars"] == len(r["text"]) for r in got)
