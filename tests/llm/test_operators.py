@@ -273,6 +273,25 @@ def test_passages_of_one_text_in_two_classes(spark):
     assert len(got) == 4 and sorted(map(sorted, by.values())) == [[1, 2], [2, 3]]
 
 
+def test_passages_behind_a_common_phrase(spark):
+    """Equal passages meet by one function, though most texts of their keys, the first among them, have a shorter phrase only."""
+    rng = random.Random(31)
+    rows, want = [], set()
+    for k in range(12):
+        phrase = prose(30, rng)
+        rows += [(100 * k + n, f"{prose(60, rng)} {phrase} {prose(60, rng)}") for n in range(7)]
+        for group in range(2):  # two passages around the phrase, each in three texts
+            whole = f"{prose(18, rng)} {phrase} {prose(18, rng)}"
+            ids = [100 * k + 20 + 10 * group + n for n in range(3)]
+            rows += [(n, f"{prose(50, rng)} {whole} {prose(50, rng)}") for n in ids]
+            want.add(tuple(ids))
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    by = {}
+    for r in passages.classes(docs, hashes=1).collect():
+        by.setdefault(r["class_id"], set()).add(r["doc_id"])
+    assert {tuple(sorted(x)) for x in by.values()} == want
+
+
 def test_near_passages_and_recall(spark):
     """Passages of 60 words with changed, dropped and added words, similar by 0.75 or more: at least nine of ten pairs are found, and only such."""
     rng = random.Random(21)
