@@ -278,10 +278,10 @@ def test_passages_behind_a_common_phrase(spark):
     rng = random.Random(31)
     rows, want = [], set()
     for k in range(12):
-        phrase = prose(30, rng)
+        phrase = prose(42, rng)
         rows += [(100 * k + n, f"{prose(60, rng)} {phrase} {prose(60, rng)}") for n in range(7)]
         for group in range(2):  # two passages around the phrase, each in three texts
-            whole = f"{prose(18, rng)} {phrase} {prose(18, rng)}"
+            whole = f"{prose(5, rng)} {phrase} {prose(5, rng)}"
             ids = [100 * k + 20 + 10 * group + n for n in range(3)]
             rows += [(n, f"{prose(50, rng)} {whole} {prose(50, rng)}") for n in ids]
             want.add(tuple(ids))
