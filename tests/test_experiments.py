@@ -2,8 +2,10 @@
 
 import itertools
 import random
+import time
 
 import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -82,6 +84,18 @@ def test_result_smoothing_lowers_changes(spark):
     assert pulled[6] == 6 and kept[6] == 0
 
 
+def test_result_smoothing_of_large_clusters(spark):
+    """A move is weighed by sizes, not by going through both clusters: two clusters of 12,000 nodes take seconds."""
+    ensure_checkpoint_folder(spark)
+    half, both = 12_000, range(24_000)
+    rows = [(t, v, v // half * half + (v + k) % half, 1.0) for t in (0, 1) for v in both for k in (1, 2)] + [(1, half - 1, half, 1.0)]
+    edges = spark.createDataFrame(pd.DataFrame(rows, columns=["t", "src", "dst", "weight"]))
+    own = spark.createDataFrame(pd.DataFrame([(t, 0 if v < half + (t == 1) else half, v, "core") for t in (0, 1) for v in both], columns=["t", "cluster_id", "node", "role"]))
+    begun = time.monotonic()
+    got = {r["node"]: r["cluster_id"] for r in methods.result_smoothing(own, edges, 0.2).where("t = 1").collect()}
+    assert got[half] == half and len(got) == len(both) and time.monotonic() - begun < 40
+
+
 def test_greedy_skip_against_a_loop_and_the_optimum(spark):
     ensure_checkpoint_folder(spark)
     rng = np.random.default_rng(7)
