@@ -215,3 +215,24 @@ def test_lifetimes_of_all_weights_at_once(spark, monkeypatch):
         want = lifecycle.lifetime_stats(evolve(edges, EvolveParams(alpha=alpha)).communities).first()
         assert got[alpha] == (want["n_communities"], round(want["mean_length"], 6))
     assert len(calls) == 1
+
+
+def test_lifetimes_store_pairs_once_for_all_weights(spark, monkeypatch):
+    """No stored table has more rows than the edges or nodes of one weight, and a weight at a time, snapshot by snapshot, gives the same."""
+    edges = N.user_coactivity(spark, D).checkpoint()
+    want = sorted(map(tuple, experiment_queries._lifetimes(edges, (0.2, 0.8)).collect()))
+    sizes, folders = [], []
+    whole = experiment_queries.kept
+
+    def kept(df):
+        out = whole(df)
+        sizes.append(out.count())
+        folders.append(out.kept_at)
+        return out
+
+    monkeypatch.setattr(experiment_queries, "kept", kept)
+    monkeypatch.setattr(experiment_queries, "ONE_TASK_EDGES", 0)
+    assert sorted(map(tuple, experiment_queries._lifetimes(edges, (0.2, 0.8), together=1).collect())) == want
+    assert len(sizes) > 4 and max(sizes) <= max(edges.count(), N.nodes_of(edges).count())
+    path = spark._jvm.org.apache.hadoop.fs.Path
+    assert not any(path(f).getFileSystem(spark._jsc.hadoopConfiguration()).exists(path(f)) for f in folders)
